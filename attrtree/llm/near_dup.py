@@ -7,9 +7,10 @@ indexed once for each symbol left out, and such pairs share a key for certain. (
 differ on average; that no chunk agrees up to one error then has a probability of 1e-7.)
 
 No bucket is expanded into all its pairs. In a first round each bucket's most central entry (whose keys are the most
-frequent) is compared with the others; what links to it is joined. In a second round only buckets that still hold several
-components are searched, between components, for pairs of close signatures; large ones of them are first split by a
-second chunk that must agree too. All links are confirmed on the full sets of the whole texts.
+frequent) is compared with the others; what links to it is joined. In a second round only entries whose buckets still hold
+several components are searched, between components: sets that similar must share one of their rarest shingles, so
+what has too many shingles of its own pairs with nothing, and pairs of far signatures are left out. All links are
+confirmed on the full sets of the whole texts.
 
 Cases: null, empty and white texts have no shingles and link with nothing; with fewer than five words the whole sequence is
 the one shingle; rows with a null doc_id keep their row with a null component and are kept; rows that repeat a doc_id each keep their row and are
@@ -21,6 +22,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .text import LOWER, joined, mix64, pieces, span_hashes, stored, to_bytes, words
@@ -29,8 +31,6 @@ SHINGLE = 5
 FUNCTIONS, CHUNK = 48, 4
 #: Signatures farther apart are not compared on full sets: at similarity 0.75 the distance is 11 on average, its deviation 3.
 FAR = 27
-#: Buckets with more entries are split by a second chunk before they are searched.
-LARGE = 512
 
 _RNG = np.random.default_rng(20240229)
 _ODD = _RNG.integers(0, 1 << 63, FUNCTIONS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -182,6 +182,37 @@ def _confirmed(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     return first.join(texts.select(F.col("rep").alias("b"), F.col("text").alias("text_b")), "b").select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long")
 
 
+def _prefix_pairs(reps: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) of different components, among them all that can be that similar; reps: (rep, component), texts: (rep, text).
+
+    Two sets so similar share one of the rarest shingles of each: of n shingles, all but the `percent` of them that the other must hold, and one
+    more. Shingles that no other set has come first in that order and pair with nothing.
+    """
+
+    def run(batches):
+        for batch in pieces(batches, 1 << 20):
+            sets = shingle_sets([to_bytes(t) for t in batch.column("text").to_pylist()])
+            n = np.array([len(x) for x in sets])
+            rep, component = (np.repeat(batch.column(c).to_numpy(), n) for c in ("rep", "component"))
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sets).view(np.int64)), pa.array(rep), pa.array(component), pa.array(np.repeat(n, n).astype(np.int64))], ["shingle", "rep", "component", "size"])
+
+    rows = reps.join(texts, "rep").mapInArrow(run, "shingle long, rep long, component long, size long")
+    rows = stored(rows, "open-shingles", compression="zstd")
+    common = rows.groupBy("shingle").agg(F.count("*").alias("sets")).where("sets > 1")
+    shared = rows.join(common, "shingle")
+    turn = F.row_number().over(W.partitionBy("rep").orderBy("sets", "shingle"))
+    held = F.count("*").over(W.partitionBy("rep"))
+    needed = F.floor((F.col("size") * percent + 99) / 100)
+    prefix = shared.withColumn("turn", turn).withColumn("held", held).where(F.col("turn") <= F.col("held") - needed + 1).select("shingle", "rep", "component", "size")
+    one, two = prefix.alias("one"), prefix.alias("two")
+    alike = (100 * F.least("one.size", "two.size")) >= percent * F.greatest("one.size", "two.size")
+    return (
+        one.join(two, (F.col("one.shingle") == F.col("two.shingle")) & (F.col("one.rep") < F.col("two.rep")) & (F.col("one.component") != F.col("two.component")) & alike)
+        .select(F.col("one.rep").alias("a"), F.col("two.rep").alias("b"))
+        .distinct()
+    )
+
+
 def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per document: doc_id, n_shingles, component_id, kept."""
     signed = stored(_signed(docs, id_col, text_col), "signatures")
@@ -212,18 +243,9 @@ def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id",
 
     joined_so_far = components(links)
     known = weighted.select("key", "rep", "n").join(joined_so_far.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    known = stored(known.join(sketch, "rep"), "known-members")
     mixed = known.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("key")
-    open_rows = stored(known.join(mixed, "key"), "open-members")
-    again = _keys(open_rows.where(F.col("n") > LARGE).select("rep").distinct().join(entries, "rep")).withColumnRenamed("key", "second")
-    split = open_rows.where(F.col("n") > LARGE).join(again, "rep").where("second <> key").withColumn("key", F.xxhash64("key", "second")).drop("second")
-    rows = open_rows.where(F.col("n") <= LARGE).unionByName(split).select("key", "rep", "component", "s0", "s1", "s2")
-    one, two = rows.alias("one"), rows.alias("two")
-    cross = (
-        one.join(two, (F.col("one.key") == F.col("two.key")) & (F.col("one.rep") < F.col("two.rep")) & (F.col("one.component") != F.col("two.component")) & (distance("one", "two") <= FAR))
-        .select(F.col("one.rep").alias("a"), F.col("two.rep").alias("b"))
-        .distinct()
-    )
+    open_reps = known.join(mixed, "key").select("rep", "component").distinct()
+    cross = close(_prefix_pairs(open_reps, texts, percent))
     cross = cross.join(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
     more = stored(_confirmed(cross, texts, percent), "links")
     groups = components(joined_so_far.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more))

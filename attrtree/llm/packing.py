@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .text import Encoder, crc, pieces, stored
+from .text import crc, encoder_of, pieces, stored
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, task int, turn long"
 CAPACITY = 2048
@@ -31,7 +31,7 @@ def cut_pieces(docs: DataFrame, tokenizer: str, end_id: int = 0, capacity: int =
     """(PIECES) Ids of each document and the end id, cut into pieces; task and turn number the pieces of a length."""
 
     def run(batches):
-        encoder, task, seen = Encoder(tokenizer), TaskContext.get().partitionId(), np.zeros(capacity + 1, dtype=np.int64)
+        encoder, task, seen = encoder_of(tokenizer), TaskContext.get().partitionId(), np.zeros(capacity + 1, dtype=np.int64)
         end, size = np.asarray([end_id], "<u4").tobytes(), 4 * capacity
         for batch in pieces(batches):
             rows = []

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .text import Encoder, pieces, stored
+from .text import encoder_of, pieces, stored
 
 BLOCK_BYTES = 1 << 20
 
@@ -33,7 +33,7 @@ def write_flat(docs: DataFrame, tokenizer: str, end_id: int, text_col: str = "te
     """
 
     def run(batches):
-        encoder, file_id, block_no, rest = Encoder(tokenizer, plain_specials=True), TaskContext.get().partitionId(), 0, b""
+        encoder, file_id, block_no, rest = encoder_of(tokenizer, plain_specials=True), TaskContext.get().partitionId(), 0, b""
         kind, end = "<u2" if max(encoder.size, end_id + 1) <= 1 << 16 else "<u4", np.asarray([end_id], "<u4").tobytes()
 
         def block(data):

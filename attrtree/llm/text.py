@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import functools
 import os
 import re
 import uuid
@@ -150,6 +151,12 @@ class Encoder:
         return out
 
 
+@functools.lru_cache(maxsize=4)
+def encoder_of(path: str, plain_specials: bool = False) -> Encoder:
+    """One encoder per worker process, with what it knows from earlier tasks."""
+    return Encoder(path, plain_specials)
+
+
 def pieces(batches, max_bytes: int = 4 << 20, column: str = "text"):
     """Arrow batches cut to runs of rows whose text has about so many bytes (a longer text stands alone)."""
     for batch in batches:
