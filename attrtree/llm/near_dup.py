@@ -186,7 +186,8 @@ def _prefix_pairs(reps: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) of different components, among them all that can be that similar; reps: (rep, component), texts: (rep, text).
 
     Two sets so similar share one of the rarest shingles of each: of n shingles, all but the `percent` of them that the other must hold, and one
-    more. Shingles that no other set has come first in that order and pair with nothing.
+    more. Shingles that no other set has come first in that order and pair with nothing. From the first shingle in common on, both must hold as many
+    as such sets share.
     """
 
     def run(batches):
@@ -203,9 +204,10 @@ def _prefix_pairs(reps: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     turn = F.row_number().over(W.partitionBy("rep").orderBy("sets", "shingle"))
     held = F.count("*").over(W.partitionBy("rep"))
     needed = F.floor((F.col("size") * percent + 99) / 100)
-    prefix = shared.withColumn("turn", turn).withColumn("held", held).where(F.col("turn") <= F.col("held") - needed + 1).select("shingle", "rep", "component", "size")
+    prefix = shared.withColumn("turn", turn).withColumn("held", held).where(F.col("turn") <= F.col("held") - needed + 1).select("shingle", "rep", "component", "size", (F.col("held") - F.col("turn") + 1).alias("rest"))
     one, two = prefix.alias("one"), prefix.alias("two")
-    alike = (100 * F.least("one.size", "two.size")) >= percent * F.greatest("one.size", "two.size")
+    # what the two can still share from their first common shingle on
+    alike = (100 + percent) * F.least("one.rest", "two.rest") >= percent * (F.col("one.size") + F.col("two.size"))
     return (
         one.join(two, (F.col("one.shingle") == F.col("two.shingle")) & (F.col("one.rep") < F.col("two.rep")) & (F.col("one.component") != F.col("two.component")) & alike)
         .select(F.col("one.rep").alias("a"), F.col("two.rep").alias("b"))
