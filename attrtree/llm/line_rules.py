@@ -74,8 +74,11 @@ def measured(docs: DataFrame, text_col: str = "text") -> DataFrame:
         total(F.transform("good", lambda x: F.length(x))).alias("kept_chars"),
     )
     base = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEATED_PERCENT * F.col("n_words"))
-    rows = rows.withColumn("base_failed", base)
-    return rows.withColumn("kept", ~F.col("base_failed") & (100 * F.col("kept_chars") >= MIN_KEPT_PERCENT * F.col("line_chars")))
+    kept = ~F.col("base_failed") & (100 * F.col("kept_chars") >= MIN_KEPT_PERCENT * F.col("line_chars"))
+    rows = rows.withColumn("base_failed", base).withColumn("kept", kept)
+    # a later filter must not be pushed down: it would take the expressions along, and they'd be evaluated for each element
+    rows = rows.select("whole", F.explode(F.array(F.struct(*rows.columns[1:]))).alias("found"))
+    return rows.select("whole", "found.*")
 
 
 def cleaned(docs: DataFrame, text_col: str = "text") -> DataFrame:

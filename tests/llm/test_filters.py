@@ -76,7 +76,7 @@ def test_line_rules_by_sql(spark, sf, rows):
 
 
 def test_line_rules_keep_columns(spark):
-    text = "\n".join(f"Plain words of line {i} stand here for once and all." for i in range(9)) + "\nclick here for more"
+    text = "\n".join(" ".join(f"word{i}x{k}" for k in range(9)) + "." for i in range(9)) + "\nclick here for more"
     got = line_rules.cleaned(documents(spark, [*ODD, (20, text)])).collect()
     assert [(r.doc_id, r.whole) for r in got] == [(20, "w")] and "click" not in got[0].text and got[0].text.count("\n") == 8
     assert line_rules.measured(documents(spark, ODD).limit(0)).count() == 0
