@@ -45,7 +45,8 @@ def streaming_counts(rows: DataFrame, attr: str, label: str) -> DataFrame:
 
 
 def job_states(records: DataFrame, silent: str = "1 day") -> DataFrame:
-    """(user_id, state, reports) by a state machine over the reports; a client without a report for `silent` is lost.
+    """(user_id, state, reports) by a state machine over the reports; a client without a report for `silent`
+    (by the reports' own time) is lost.
 
     signup: READY, click: RUNNING, purchase: FINISHED, error: ERROR; view changes nothing. FINISHED and ERROR are left by a signup only.
     """
@@ -57,15 +58,16 @@ def job_states(records: DataFrame, silent: str = "1 day") -> DataFrame:
             state.remove()
             yield pd.DataFrame([(key[0], "LOST", n)], columns=["user_id", "state", "reports"])
             return
-        now, n = state.get if state.exists else ("NONE", 0)
+        (now, n), last = state.get if state.exists else ("NONE", 0), 0
         for frame in frames:
             for r in frame.sort_values(["ts", "event_id"]).itertuples():
                 goal = {"signup": "READY", "click": "RUNNING", "purchase": "FINISHED", "error": "ERROR"}.get(r.event_type)
                 n += 1
                 if goal and (goal == "READY" or now in ("READY", "RUNNING", "NONE")):
                     now = goal
+            last = max(last, int(frame["ts"].max().timestamp() * 1000))
         state.update((now, n))
-        state.setTimeoutDuration(limit)
+        state.setTimeoutTimestamp(max(last, state.getCurrentWatermarkMs()) + limit)
         yield pd.DataFrame([(key[0], now, n)], columns=["user_id", "state", "reports"])
 
-    return records.select("event_id", "ts", "user_id", "event_type").groupBy("user_id").applyInPandasWithState(step, "user_id long, state string, reports long", "state string, reports long", "update", "ProcessingTimeTimeout")
+    return records.select("event_id", "ts", "user_id", "event_type").withWatermark("ts", LATE).groupBy("user_id").applyInPandasWithState(step, "user_id long, state string, reports long", "state string, reports long", "update", "EventTimeTimeout")
