@@ -27,11 +27,13 @@ PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, task
 CAPACITY = 2048
 
 
-def cut_pieces(docs: DataFrame, tokenizer: str, end_id: int = 0, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(PIECES) Ids of each document and the end id, cut into pieces; task and turn number the pieces of a length."""
+def cut_pieces(docs: DataFrame, tokenizer: str, end_id: int = 0, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text", known: int = 1_600_000) -> DataFrame:
+    """(PIECES) Ids of each document and the end id, cut into pieces; task and turn number the pieces of a length.
+
+    known bounds the pre-tokens that a worker keeps (some 170 bytes each)."""
 
     def run(batches):
-        encoder, task, seen = encoder_of(tokenizer), TaskContext.get().partitionId(), np.zeros(capacity + 1, dtype=np.int64)
+        encoder, task, seen = encoder_of(tokenizer, limit=known), TaskContext.get().partitionId(), np.zeros(capacity + 1, dtype=np.int64)
         end, size = np.asarray([end_id], "<u4").tobytes(), 4 * capacity
         for batch in pieces(batches):
             rows = []
@@ -151,8 +153,8 @@ def packed(parts: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     return parts.join(by_task, ["task", "length"]).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
 
 
-def pack(docs: DataFrame, tokenizer: str, end_id: int = 0, capacity: int = CAPACITY) -> DataFrame:
-    return packed(stored(cut_pieces(docs, tokenizer, end_id, capacity), "pieces"), capacity)
+def pack(docs: DataFrame, tokenizer: str, end_id: int = 0, capacity: int = CAPACITY, known: int = 1_600_000) -> DataFrame:
+    return packed(stored(cut_pieces(docs, tokenizer, end_id, capacity, known=known), "pieces"), capacity)
 
 
 def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -38,7 +38,7 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of all documents, packed."""
+    """Pieces of all documents, packed; the workers keep fewer pre-tokens, as they have served the other stages too."""
     from attrtree import _tokenizer_assets
 
-    return packer.pack(docs, _tokenizer_assets.path("word_bpe_49k.json"))
+    return packer.pack(docs, _tokenizer_assets.path("word_bpe_49k.json"), known=250_000)

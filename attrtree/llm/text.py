@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import functools
+import itertools
 import os
 import re
 import uuid
@@ -21,6 +22,8 @@ LOWER[65:91] += 32
 #: Where a text may be cut before tokenising, and texts in which some space stands beside white space.
 _CUT = re.compile(r"(?<=\S) (?=\S)")
 _UNEVEN = re.compile(r"\s\s|^\s|\s\Z")
+_ENDS = "!.,*#$%&|;:?)"
+_PAIRS = ("  ", " \n", "\n ", *"\t\r\x0b\x0c\x1c\x1d\x1e\x1f")
 
 _BASE = 0x9E3779B97F4A7C15 | 1
 _MASK = (1 << 64) - 1
@@ -87,6 +90,13 @@ def to_bytes(text) -> bytes:
     return b"" if text is None else text.encode("utf-8", "surrogatepass") if isinstance(text, str) else bytes(text)
 
 
+def uneven(text: str) -> bool:
+    """Whether some space stands beside white space or at an end, so that the text isn't cut at every space."""
+    if text.isascii():
+        return text[:1] == " " or text[-1:] == " " or any(p in text for p in _PAIRS)
+    return _UNEVEN.search(text) is not None
+
+
 class Encoder:
     """Ids of whole texts by a file of the tokenizers library, as little-endian unsigned 32-bit integers.
 
@@ -111,6 +121,9 @@ class Encoder:
         self.starts = np.zeros(self.size, dtype=bool)
         self.starts[[i for t, i in vocabulary.items() if t[0] == "\u0120"]] = True
         self.spaced = self.starts.sum() > 100
+        # only where the file lower-cases by itself
+        self.folds = self._ids(["The ABC XYZ It'S"]) == self._ids(["the abc xyz it's"])
+        self.ends: dict[str, bytes] = {}
         self.mark = [] if self.spaced else self._ids(["a \x01 a"])[0][1:-1]
 
     def _ids(self, texts: list[str]) -> list[list[int]]:
@@ -132,32 +145,60 @@ class Encoder:
                 return [raw[a + 4 : b] for a, b in zip(edge, edge[1:], strict=False)]
         return [np.asarray(x, dtype="<u4").tobytes() for x in self._ids([" " + p for p in pieces])]
 
+    def _end(self, end: str) -> bytes:
+        """Ids of punctuation behind a letter."""
+        if end not in self.ends:
+            whole, letter = self._ids(["a" + end, "a"])
+            self.ends[end] = np.asarray(whole[len(letter) :], dtype="<u4").tobytes()
+        return self.ends[end]
+
     def encode(self, texts: list[str]) -> list[bytes]:
-        cut = [_CUT.split(t) if _UNEVEN.search(t) else t.split(" ") for t in texts]
+        if self.folds:
+            texts = [t.lower() if t.isascii() or not ("\u0130" in t or "\u03a3" in t) else t for t in texts]
+        cut = [_CUT.split(t) if uneven(t) else t.split(" ") for t in texts]
         if len(self.known) + len(self.heads) > self.limit:
             self.known.clear()
             self.heads.clear()
         known, heads = self.known, self.heads
-        new = [p for p in set().union(*(x[1:] for x in cut)) if p not in known]
-        for at in range(0, len(new), 500):
-            part = new[at : at + 500]
+        flat = list(itertools.chain.from_iterable(cut))
+        found = list(map(known.get, flat))
+        missing = [i for i, x in enumerate(found) if x is None]
+        new = {flat[i] for i in missing}
+        # punctuation that ends a piece, behind a letter or digit, is a pre-token of its own
+        ended = [(p, stem, p[len(stem) :]) for p in new for stem in (p.rstrip(_ENDS),) if len(stem) < len(p) and stem[-1:].isalnum()]
+        new.difference_update(p for p, _, _ in ended)
+        new.update(stem for _, stem, _ in ended if stem not in known)
+        new = list(new)
+        for at in range(0, len(new), 100):
+            part = new[at : at + 100]
             known.update(zip(part, self._many(part), strict=True))
+        known.update((p, known[stem] + self._end(end)) for p, stem, end in ended)
+        for i in missing:
+            found[i] = known[flat[i]]
         first = list({x[0] for x in cut} - heads.keys())
         heads.update((p, np.asarray(x, dtype="<u4").tobytes()) for p, x in zip(first, self._ids(first), strict=True))
-        get = known.__getitem__
-        out = [heads[x[0]] + b"".join(map(get, x[1:])) for x in cut]
-        for p in [p for p in first if len(p) > 200]:  # whole texts without cuts, not worth keeping
-            del heads[p]
+        out, at = [], 0
+        for x in cut:
+            found[at] = heads[x[0]]
+            out.append(b"".join(found[at : at + len(x)]))
+            at += len(x)
+        # long pieces, such as whole texts without cuts, are not worth keeping
+        for p in first:
+            if len(p) > 200:
+                del heads[p]
+        for p in itertools.chain(new, (x[0] for x in ended)):
+            if len(p) > 200:
+                del known[p]
         return out
 
 
 @functools.lru_cache(maxsize=4)
-def encoder_of(path: str, plain_specials: bool = False) -> Encoder:
-    """One encoder per worker process, with what it knows from earlier tasks."""
-    return Encoder(path, plain_specials)
+def encoder_of(path: str, plain_specials: bool = False, limit: int = 1_000_000) -> Encoder:
+    """One encoder per worker process, with what it knows from earlier tasks; a piece takes some 170 bytes."""
+    return Encoder(path, plain_specials, limit)
 
 
-def pieces(batches, max_bytes: int = 4 << 20, column: str = "text"):
+def pieces(batches, max_bytes: int = 1 << 20, column: str = "text"):
     """Arrow batches cut to runs of rows whose text has about so many bytes (a longer text stands alone)."""
     for batch in batches:
         if not batch.num_rows:

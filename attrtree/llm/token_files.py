@@ -128,7 +128,7 @@ def tokenised(docs: DataFrame, tokenizer: str, end_id: int = 0, id_col: str = "d
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).repartitionByRange(parts, F.asc_nulls_first("doc_id")).sortWithinPartitions(F.asc_nulls_first("doc_id"), F.asc_nulls_first("text"))
 
     def run(batches):
-        encoder, pid, seq, at = encoder_of(tokenizer), TaskContext.get().partitionId(), 0, 0
+        encoder, pid, seq, at = encoder_of(tokenizer, limit=700_000), TaskContext.get().partitionId(), 0, 0
         kind, end = "<u2" if max(encoder.size, end_id + 1) <= 1 << 16 else "<u4", np.asarray([end_id], "<u4").tobytes()
         names, held, n = [], [], 0
 

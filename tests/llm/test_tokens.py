@@ -23,8 +23,8 @@ def ids_of(path, texts):
 
 
 @pytest.mark.parametrize("path", [BYTE, WORD])
-@settings(max_examples=60, deadline=None)
-@given(texts=st.lists(st.text(alphabet="ab .,'\n\t ́É!1\x01s", max_size=40), min_size=1, max_size=5))
+@settings(max_examples=150, deadline=None)
+@given(texts=st.lists(st.text(alphabet="ab .,'\n\t ́É!1\x01sA*%|İΣς)", max_size=40), min_size=1, max_size=5))
 def test_pieces_give_the_ids_of_whole_texts(path, texts):
     encoder = _ENCODERS.setdefault(path, Encoder(path))
     assert [np.frombuffer(x, "<u4").tolist() for x in encoder.encode(texts)] == ids_of(path, texts)
