@@ -229,7 +229,7 @@ def near_duplicates(docs: DataFrame, percent: int = 75, id_col: str = "doc_id",
     members = stored(keys.join(several.select("key", "n", "times"), "key"), "members")
     central = members.groupBy("rep").agg(F.sum(F.col("n") * F.col("times")).alias("weight"))
     texts = stored(
-        docs.select(F.col(id_col).cast("long").alias("rep"), F.col(text_col).alias("text")).join(central.select("rep"), "rep", "left_semi"),
+        docs.select(F.col(id_col).cast("long").alias("rep"), F.col(text_col).alias("text")).join(central.select("rep").hint("merge"), "rep", "left_semi"),  # the same plan at every size
         "candidate-texts",
     )
     sketch = entries.select("rep", "s0", "s1", "s2")
