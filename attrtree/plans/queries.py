@@ -315,6 +315,7 @@ def _leaf_query(name: str, source: inputs.Input, depth: int, **options):
 
 _leaf_query("level1_nodes", LI, 1)
 _leaf_query("level2_nodes", LI, 2)
+_leaf_query("level3_leaves", LI, 3, order="depth_first")
 _leaf_query("tree_leaf_counts_planted", LI, 3)
 _leaf_query("tree_leaf_counts_exact_search", LI, 3, search="exact")
 _leaf_query("tree_leaf_counts_sites", inputs.SITES, 3)
@@ -340,6 +341,14 @@ def _scored(source):
     return run
 
 
+def _told(name: str, source: inputs.Input):
+    query(name, f"WITH {sql.grown(source, 3)}, {_SCORED} SELECT prediction, count(*) AS cnt FROM s GROUP BY 1")(lambda spark, d: _scored(source)(spark, d).groupBy("prediction").agg(F.count("*").alias("cnt")))
+
+
+_told("tree_scores_planted", LI)
+_told("tree_scores_noisy", inputs.NOISY_LINES)
+
+
 @query("confusion_planted", f"WITH {sql.grown(LI, 3)}, {_SCORED} SELECT cls, prediction, count(*) AS cnt FROM s GROUP BY 1, 2")
 def _(spark, d):
     return measures.confusion(_scored(LI)(spark, d))
