@@ -13,6 +13,8 @@ empty table gives an empty result; names of the document's other columns don't m
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -26,28 +28,29 @@ MIN_LINE_WORDS = 10
 MAX_BARS = 2
 #: A document is kept if its kept lines hold at least so much of its lines' characters.
 MIN_KEPT_PERCENT = 60
-BOILERPLATE = "cookie policy|accept cookies|javascript is disabled|enable javascript|click here|all rights reserved|terms of use|privacy policy|sign up for|subscribe to our|lorem ipsum"
+BOILERPLATE = ("cookie policy", "accept cookies", "javascript is disabled", "enable javascript", "click here", "all rights reserved", "terms of use", "privacy policy", "sign up for", "subscribe to our", "lorem ipsum")
 
 WHITE = " \t\n\x0b\f\r"
 SYMBOLS = "#*$%&|<>"
 
 
 def _words(text: Column) -> Column:
-    return F.regexp_extract_all(text, F.lit("([^\\x20\\x09-\\x0D]+)"), F.lit(1))
+    return F.array_remove(F.split(F.translate(text, WHITE[1:], " " * len(WHITE[1:])), " "), "")
 
 
 def _count_of(text: Column, characters: str) -> Column:
     return F.length(text) - F.length(F.translate(text, characters, ""))
 
 
-def line_fails(line: Column) -> Column:
+def line_fails(line: Column, words: Column) -> Column:
     """Whether a line (with a word) fails by itself."""
-    length, words = F.length(line), _words(line)
+    length, lower = F.length(line), F.lower(line)
     symbols = 100 * _count_of(line, SYMBOLS + "!") > MAX_SYMBOL_PERCENT * length
     capitals = 100 * _count_of(line, "ABCDEFGHIJKLMNOPQRSTUVWXYZ") > MAX_CAPITAL_PERCENT * length
     bars = _count_of(line, "|") > MAX_BARS
     again = (F.size(words) >= MIN_LINE_WORDS) & (100 * F.size(F.array_distinct(words)) < MIN_DISTINCT_PERCENT * F.size(words))
-    return symbols | capitals | bars | F.lower(line).rlike(BOILERPLATE) | again
+    boilerplate = reduce(lambda a, b: a | b, [F.contains(lower, F.lit(p)) for p in BOILERPLATE])
+    return symbols | capitals | bars | again | boilerplate
 
 
 def measured(docs: DataFrame, text_col: str = "text") -> DataFrame:
@@ -59,7 +62,9 @@ def measured(docs: DataFrame, text_col: str = "text") -> DataFrame:
     windows = F.transform(F.when(F.size("w") >= 3, F.sequence(F.lit(0), F.size("w") - 3)).otherwise(F.array().cast("array<int>")), lambda i: F.struct(F.xxhash64(word(i), word(i + 1), word(i + 2)).alias("h"), i.alias("i")))
     rows = rows.select("whole", "t", F.size("w").alias("n_words"), "lines", F.array_distinct("lines").alias("distinct_lines"), F.sort_array(windows).alias("g"))
     twice = F.filter(F.col("g"), lambda x, j: (F.get("g", j - 1)["h"] == x["h"]) | (F.get("g", j + 1)["h"] == x["h"]))
-    rows = rows.select("whole", "t", "n_words", "lines", "distinct_lines", F.sort_array(F.transform(twice, lambda x: x["i"])).alias("at"), F.filter("distinct_lines", lambda x: ~line_fails(x)).alias("good"))
+    rows = rows.select("whole", "t", "n_words", "lines", "distinct_lines", F.sort_array(F.transform(twice, lambda x: x["i"])).alias("at"), F.transform("distinct_lines", lambda x: F.struct(x.alias("line"), _words(x).alias("words"))).alias("worded"))
+    good = F.transform(F.filter("worded", lambda x: ~line_fails(x["line"], x["words"])), lambda x: x["line"])
+    rows = rows.select("whole", "t", "n_words", "lines", "distinct_lines", "at", good.alias("good"))
     covered = F.transform(F.col("at"), lambda x, j: F.least(F.lit(3), F.coalesce(F.get("at", j + 1) - x, F.lit(3))))
     total = lambda parts: F.aggregate(parts, F.lit(0).cast("long"), lambda a, x: a + x)
     rows = rows.select(
@@ -96,7 +101,7 @@ _SQL_WORDS = "regexp_extract_all({}, '[^\\x20\\x09-\\x0D]+')"
 _SQL_FAILS = f"""(100 * (length(x) - length(translate(x, '{SYMBOLS}!', ''))) > {MAX_SYMBOL_PERCENT} * length(x)
   OR 100 * (length(x) - length(translate(x, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', ''))) > {MAX_CAPITAL_PERCENT} * length(x)
   OR length(x) - length(translate(x, '|', '')) > {MAX_BARS}
-  OR regexp_matches(lower(x), '{BOILERPLATE}')
+  OR regexp_matches(lower(x), '{"|".join(BOILERPLATE)}')
   OR (len({_SQL_WORDS.format("x")}) >= {MIN_LINE_WORDS} AND 100 * len(list_distinct({_SQL_WORDS.format("x")})) < {MIN_DISTINCT_PERCENT} * len({_SQL_WORDS.format("x")})))"""
 OP6_SQL = f"""
 WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents),
