@@ -19,11 +19,14 @@ import math
 import random
 import re
 from collections import Counter
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 ANCHORS = "licen[cs]e|copyright|copyleft|public domain|spdx|warrant|redistribut|permission is hereby|creative commons|all rights reserved|\\bgpl|\\blgpl|\\bagpl|\\bmit\\b|\\bbsd\\b|\\bapache\\b|\\bmozilla\\b|\\bmpl\\b|\\bcc[ -]by|\\bcc0\\b|\\bisc\\b|unlicense"
+#: What every text with an anchor has in it; plain searches for these come before the expression.
+ROOTS = ("licen", "copy", "public domain", "spdx", "warrant", "redistribut", "permission is hereby", "creative commons", "all rights reserved", "gpl", "mit", "bsd", "apache", "mozilla", "mpl", "cc by", "cc-by", "cc0", "isc")
 MIN_PROBABILITY = 0.5
 MIN_TEMPLATE = 0.6
 UNKNOWN = "unknown"
@@ -195,13 +198,18 @@ def model() -> Model:
     return _MODEL[0]
 
 
+def _anchored(name: str):
+    lower = F.lower(name)
+    return reduce(lambda a, b: a | b, [F.contains(lower, F.lit(r)) for r in ROOTS]) & lower.rlike(ANCHORS)
+
+
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Paragraphs that a family is predicted for: doc_id, paragraph, family, probability, confirmed, statement."""
     spark, fitted = docs.sparkSession, model()
     weights = spark.createDataFrame([(g, *w) for g, w in sorted(fitted.weights.items())], ["gram", *(f"w{k}" for k in range(len(NAMES)))])
-    known = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).where(F.lower("text").rlike(ANCHORS))
+    known = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).where(_anchored("text"))
     # a line is judged once however often it stands in the corpus
-    lines = known.select("doc_id", F.posexplode(F.split("text", "\n")).alias("paragraph", "statement")).where(F.lower("statement").rlike(ANCHORS))
+    lines = known.select("doc_id", F.posexplode(F.split("text", "\n")).alias("paragraph", "statement")).where(_anchored("statement"))
     distinct = lines.select("statement").distinct().withColumn("tokens", F.regexp_extract_all(F.lower("statement"), F.lit("([a-z0-9]+)"), F.lit(1)))
 
     def of(n: int):
