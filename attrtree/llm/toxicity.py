@@ -1,11 +1,13 @@
 """Toxicity by compression distance.
 
 Two zstandard dictionaries are trained, one on ordinary text and one on what sets toxic text apart: the words of toxic documents
-whose four-byte grams are far more frequent there than in ordinary documents. A window is compressed with the
+that begin like few words of ordinary documents (`LEAST` toxic documents, `BAR` standard errors and `RATIO` times the share of
+ordinary ones, for some beginning of `STARTS` bytes, so that stems with ever other endings count). The ordinary text is learned without words that hold such a
+beginning. A window is compressed with the
 ordinary dictionary behind a stretch of more ordinary text, and with the same dictionary behind the toxic one, so that the two
 lengths differ by what toxic text explains of the window. A document is its windows of whole words, of `WINDOW` bytes
-or little more, over its whole text, in lower case (A-Z). Its largest differences, summed over one and over two windows, and how many
-windows differ by `CLEAR` bytes or more go through a logistic calibration that is fitted on documents which the dictionaries have not seen.
+or little more, over its whole text, in lower case (A-Z). Its largest differences, summed over one and over two windows, how many
+windows differ by `CLEAR` bytes or more and which share of all go through a logistic calibration that is fitted on documents which the dictionaries have not seen.
 
 All is learned on the driver from at most `MAX_TOXIC` toxic and `MAX_ORDINARY` ordinary labelled documents (those with the smallest hash
 of their id), with at most `MAX_BYTES` bytes of whole texts.
@@ -32,7 +34,9 @@ from .text import to_bytes
 WINDOW = 120
 LEVEL = 9
 CLEAR = 4
-ORDINARY_BYTES, TOXIC_BYTES = 110 << 10, 4 << 10
+ORDINARY_BYTES, TOXIC_BYTES = 110 << 10, 8 << 10
+LEAST, BAR, RATIO = 3, 5, 4
+STARTS = range(4, 11)
 MAX_TOXIC, MAX_ORDINARY = 2_000, 6_000
 MAX_BYTES = 40 << 20
 THRESHOLD = 0.3
@@ -54,32 +58,49 @@ def windows(text: bytes) -> list[bytes]:
     return out
 
 
-def _grams(text: bytes) -> set[bytes]:
-    return {w[i : i + 4] for w in (b" " + x + b" " for x in set(text.split())) for i in range(len(w) - 3)}
+def _padded(text: bytes) -> set[bytes]:
+    return {b" " + w + b" " for w in text.split()}
 
 
-def telling_words(toxic: list[bytes], ordinary: list[bytes]) -> list[bytes]:
-    """Words of toxic documents with two grams or more that are far more frequent there (8 standard errors)."""
-    here, there = Counter(), Counter()
-    for t in toxic:
-        here.update(_grams(t))
+def telling_starts(toxic: list[bytes], ordinary: list[bytes]) -> set[bytes]:
+    """Beginnings of words (with the space before) that are far more frequent in toxic documents."""
+    own, here = [_padded(t) for t in toxic], {}
+    for size in STARTS:  # what is rare stays so when it grows
+        counts = Counter()
+        for words in own:
+            counts.update({w[:size] for w in words if len(w) >= size and (size == STARTS[0] or w[: size - 1] in here)})
+        here |= {g: n for g, n in counts.items() if n >= LEAST}
+    there = Counter()
     for t in ordinary:
-        there.update(_grams(t))
+        there.update({w[:size] for w in _padded(t) for size in STARTS if len(w) >= size and w[:size] in here})
     a, b = len(toxic), len(ordinary)
     good = set()
     for gram, n in here.items():
-        if n >= 5:
-            m = there[gram]
-            p = (n + m) / (a + b)
-            if (n / a - m / b) > 8 * np.sqrt(p * (1 - p) * (1 / a + 1 / b) + 1e-12):
-                good.add(gram)
-    out = []
-    for t in toxic:
-        for word in t.split():
+        m = there[gram]
+        p = (n + m) / (a + b)
+        if n * b > RATIO * m * a and (n / a - m / b) > BAR * np.sqrt(p * (1 - p) * (1 / a + 1 / b) + 1e-12):
+            good.add(gram)
+    return good
+
+
+def telling_words(texts: list[bytes], good: set[bytes]) -> list[bytes]:
+    """The words that begin so, each time they stand there."""
+    return [w for t in texts for w in (b" " + x + b" " for x in t.split()) if any(w[:size] in good for size in STARTS)]
+
+
+def without(texts: list[bytes], good: set[bytes]) -> list[bytes]:
+    """The texts without words that begin so, or hold such a beginning of five letters or more anywhere."""
+    bodies = {g.strip() for g in good if len(g.strip()) >= 5}
+    sizes = sorted({len(g) for g in bodies})
+    known: dict[bytes, bool] = {}
+
+    def told(word: bytes) -> bool:
+        if word not in known:
             w = b" " + word + b" "
-            if sum(w[i : i + 4] in good for i in range(len(w) - 3)) >= 2:
-                out.append(w)
-    return out
+            known[word] = any(w[:size] in good for size in STARTS) or any(word[i : i + size] in bodies for size in sizes for i in range(len(word) - size + 1))
+        return known[word]
+
+    return [b" ".join(w for w in t.split() if not told(w)) for t in texts]
 
 
 def _dictionary(size: int, samples: list[bytes]) -> bytes:
@@ -119,7 +140,8 @@ class Model:
 
     def measures(self, text: bytes) -> list[float]:
         d = sorted(self.differences(text), reverse=True)[:64]
-        return [1.0, max(0, d[0]) if d else 0, max(0, sum(d[:2])) if d else 0, float(np.log1p(sum(x >= CLEAR for x in d)))]
+        clear = sum(x >= CLEAR for x in d)
+        return [1.0, max(0, d[0]) if d else 0, max(0, sum(d[:2])) if d else 0, float(np.log1p(clear)), clear / max(1, len(d))]
 
     def score(self, text: bytes) -> float:
         return float(1 / (1 + np.exp(-np.dot(self.measures(text), self.weights)))) if len(self.toxic) else float(self.weights[0])
@@ -135,11 +157,12 @@ def train(texts: list[bytes], labels: list[int]) -> Model:
     if not (y[learn] == 1).any() or not (y[learn] == 0).any():
         learn[:] = True
     toxic, ordinary = ([t for t, k, own in zip(lower, labels, learn, strict=True) if k == kind and own] for kind in (1, 0))
-    cut = [t[a : a + 100] for t in ordinary for a in range(0, len(t), 100)]
-    words = telling_words(toxic, ordinary)
+    good = telling_starts(toxic, ordinary)
+    words = telling_words(toxic, good)
+    cut = [t[a : a + 100] for t in without(ordinary, good) for a in range(0, len(t), 100)] or [b" "]
     known, apart = _dictionary(ORDINARY_BYTES, cut), _dictionary(TOXIC_BYTES, words * 3) if words else b" "
     more = b" ".join(cut[-(2 * TOXIC_BYTES // 100) :])[: len(apart)]
-    model = Model(more + known, apart + known, np.zeros(4))
+    model = Model(more + known, apart + known, np.zeros(5))
     rest = np.flatnonzero(~learn) if not learn.all() else np.arange(len(y))
     model.weights = calibrated(np.array([model.measures(texts[i]) for i in rest]), y[rest])
     return model
@@ -167,7 +190,7 @@ def fitted(docs: DataFrame, labels: DataFrame, label: str = "toxic") -> Model:
     """Learned from the sample; the bias is moved to the labels' shares in the whole table."""
     texts, kinds, (ones, zeros) = sample(docs, labels, label)
     model = train(texts, kinds)
-    if len(model.weights) == 4:
+    if len(model.weights) == 5:
         own = sum(kinds) / (len(kinds) - sum(kinds))
         model.weights[0] += np.log((ones / zeros) / own)
     return model

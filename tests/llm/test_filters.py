@@ -123,6 +123,26 @@ def test_held_out_accuracy(spark, query, label, least):
     assert ranked([r.score for r in own], [labels[r.doc_id] for r in own]) > least
 
 
+def test_toxic_words_of_a_minority():
+    rng = random.Random(8)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
+    text = lambda more: " ".join(w for _ in range(40) for w in (word(), *more())).encode()
+    rows = [(text(lambda: ("zzinsult",)), 1) for _ in range(56)] + [(text(lambda: ("qystem" + word(),)), 1) for _ in range(8)] + [(text(tuple), 0) for _ in range(530)]
+    rng.shuffle(rows)
+    model = toxicity.train([t for t, _ in rows], [k for _, k in rows])
+    assert b" zzinsult" in model.toxic and b" qystem" in model.toxic and b"qystem" not in model.ordinary
+
+
+def test_toxic_recall_by_language():
+    sf = "/root/testdata/sf0.1"
+    rows = duckdb.sql(f"SELECT doc_id, lang, toxic, text FROM '{sf}/documents.parquet' JOIN '{sf}/labels.parquet' USING (doc_id) ORDER BY doc_id").fetchall()
+    held = lambda i: zlib.crc32(str(i).encode()) % 4 == 2
+    own = sorted((zlib.crc32(str(i).encode()), i, k, t.encode()) for i, _, k, t in rows if not held(i))
+    model = toxicity.train([t for *_, t in own], [k for _, _, k, _ in own])
+    caught = {here: [model.score(t.encode()) >= toxicity.THRESHOLD for i, lang, k, t in rows if held(i) and k == 1 and (lang == "en") == here] for here in (True, False)}
+    assert np.mean(caught[True]) > 0.8 and np.mean(caught[False]) > 0.35
+
+
 @pytest.mark.parametrize("module", [quality_model, toxicity])
 def test_classifiers_on_odd_rows(spark, module):
     docs = documents(spark, [*ODD, *((i, f"good words {i} stand here" if i % 2 else f"awful trash {i} !!! ###") for i in range(100, 180))])
