@@ -139,7 +139,7 @@ class Model:
         return [len(plain(w)) - len(toxic(w)) for w in windows(text)]
 
     def measures(self, text: bytes) -> list[float]:
-        d = sorted(self.differences(text), reverse=True)[:64]
+        d = sorted(self.differences(text), reverse=True)
         clear = sum(x >= CLEAR for x in d)
         return [1.0, max(0, d[0]) if d else 0, max(0, sum(d[:2])) if d else 0, float(np.log1p(clear)), clear / max(1, len(d))]
 

@@ -143,6 +143,12 @@ def test_toxic_recall_by_language():
     assert np.mean(caught[True]) > 0.8 and np.mean(caught[False]) > 0.35
 
 
+def test_toxic_windows_are_all_counted(monkeypatch):
+    model = toxicity.Model(b" ", b" ", np.zeros(5))
+    monkeypatch.setattr(model, "differences", lambda text: [toxicity.CLEAR] * 100 + [0] * 100)
+    assert model.measures(b"")[3:] == [np.log1p(100), 0.5]
+
+
 @pytest.mark.parametrize("module", [quality_model, toxicity])
 def test_classifiers_on_odd_rows(spark, module):
     docs = documents(spark, [*ODD, *((i, f"good words {i} stand here" if i % 2 else f"awful trash {i} !!! ###") for i in range(100, 180))])
