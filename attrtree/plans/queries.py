@@ -580,9 +580,4 @@ def _(spark, d):
 @query("contaminated_by_containment", "SELECT d.doc_id, b.item_id FROM documents d JOIN benchmark b ON contains(d.text, b.text)")
 def _(spark, d):
     docs, bench = table(spark, d, "documents"), table(spark, d, "benchmark")
-    # a filter step before mining: passages are looked up by their first words, then compared
-    start = F.array_join(F.slice(F.split("text", " "), 1, 4), " ")
-    keys = bench.select("item_id", F.col("text").alias("passage"), start.alias("start"))
-    w, docs = F.col("w"), docs.withColumn("w", F.split("text", "[ \n]"))
-    runs = docs.select("doc_id", "text", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.size(w) - 3, F.lit(1))), lambda i: F.array_join(F.slice(w, i, 4), " ")))).alias("start"))
-    return runs.join(keys, "start").where(F.contains("text", "passage")).select("doc_id", "item_id")
+    return preprocess.containing(docs, bench)  # a filter step before mining

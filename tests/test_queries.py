@@ -45,3 +45,22 @@ def test_query_equals_its_sql(spark, sf, duck, name):
     assert own == names
     assert len(got) == len(want) > 0
     assert got == want
+
+
+def test_containment_by_brute_force(spark):
+    long = "first line\nsecond line of a passage that goes on and on"
+    docs = [(1, f'so "{long}".'), (2, f"[{long}]\t"), (3, "a bc d"), (4, None), (None, f"x{long}é"), (5, long[:-1]), (5, f"é{long}{long}")]
+    items = [(1, long), (2, "bc"), (3, None), (4, ""), (5, "é" + long)]
+    from attrtree.runtime.preprocess import containing
+
+    got = containing(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()
+    want = [(d, i) for d, t in docs for i, p in items if t is not None and p is not None and p in t]
+    assert sorted(map(tuple, got), key=str) == sorted(want, key=str)
+
+
+def test_containment_on_the_larger_tables(spark):
+    sf = "/root/testdata/sf0.1"
+    import duckdb
+
+    want = duckdb.sql(f"SELECT d.doc_id, b.item_id FROM '{sf}/documents.parquet' d JOIN '{sf}/benchmark.parquet' b ON contains(d.text, b.text)").fetchall()
+    assert sorted(map(tuple, queries.QUERIES["contaminated_by_containment"](spark, sf).collect())) == sorted(want)
