@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from . import decontaminate, near_dup, quality_model, substrings
 from . import packing as packer
+from .text import stored
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -21,9 +22,12 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates, the one with the smallest doc_id."""
-    gone = near_dup.near_duplicates(docs).where("not kept").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, docs["doc_id"].cast("long") == gone["_gone"], "left_anti")
+    """One row of each group of near duplicates, the one with the smallest doc_id (null last); repeated rows and ids are rows of their own."""
+    rows = stored(docs.withColumn("_row", F.monotonically_increasing_id()), "near-rows")  # written, so that a row keeps its number
+    turn = F.struct(F.col("doc_id").isNull().alias("no_id"), F.col("doc_id").cast("long").alias("id"), F.xxhash64("text").alias("hash"), "_row")
+    found = near_dup.near_duplicates(rows, id_col="_row").select(F.col("doc_id").alias("_row"), "component_id")
+    first = rows.select("_row", turn.alias("turn")).join(found, "_row").groupBy("component_id").agg(F.min("turn").alias("turn"))
+    return rows.join(first.select(F.col("turn._row").alias("_row")), "_row", "left_semi").select(*docs.columns)
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -1,6 +1,6 @@
 import re
 
-from attrtree.llm import near_dup
+from attrtree.llm import near_dup, stages
 
 
 def brute(rows):
@@ -65,3 +65,11 @@ def test_odd_rows(spark):
     got = sorted(map(tuple, near_dup.near_duplicates(docs).collect()), key=str)
     assert got == sorted([(None, 2, None, True), (4, 2, 4, True), (4, 2, 4, True), (9, 2, 4, False)], key=str)
     assert near_dup.near_duplicates(docs.limit(0)).count() == 0
+
+
+def test_stage_keeps_one_row_of_each_group(spark):
+    one, two, three = (" ".join(f"{c}{i}" for i in range(60)) for c in "abc")
+    rows = [(4, one), (4, one), (None, one), (None, two), (None, two), (9, one + " z"), (9, three), (5, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = sorted(map(tuple, stages.near_duplicates(spark, docs, "").collect()), key=str)
+    assert got == sorted([(4, one), (None, two), (9, three), (5, None)], key=str)
