@@ -24,9 +24,9 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-ANCHORS = "licen[cs]e|copyright|copyleft|public domain|spdx|warrant|redistribut|permission is hereby|creative commons|all rights reserved|\\bgpl|\\blgpl|\\bagpl|\\bmit\\b|\\bbsd\\b|\\bapache\\b|\\bmozilla\\b|\\bmpl\\b|\\bcc[ -]by|\\bcc0\\b|\\bisc\\b|unlicense"
+ANCHORS = "licen[cs]e|copyright|copyleft|public domain|spdx|warrant|redistribut|permission is hereby|hereby granted|permission to use|proprietary|attribution|unauthori[sz]ed copying|creative commons|all rights reserved|\\bgpl|\\blgpl|\\bagpl|\\bmit\\b|\\bbsd\\b|\\bapache\\b|\\bmozilla\\b|\\bmpl\\b|\\bcc[ -]by|\\bcc0\\b|\\bisc\\b|unlicense"
 #: What every text with an anchor has in it; plain searches for these come before the expression.
-ROOTS = ("licen", "copy", "public domain", "spdx", "warrant", "redistribut", "permission is hereby", "creative commons", "all rights reserved", "gpl", "mit", "bsd", "apache", "mozilla", "mpl", "cc by", "cc-by", "cc0", "isc")
+ROOTS = ("licen", "copy", "public domain", "spdx", "warrant", "redistribut", "permission", "hereby granted", "proprietary", "attribution", "unauthori", "creative commons", "all rights reserved", "gpl", "mit", "bsd", "apache", "mozilla", "mpl", "cc by", "cc-by", "cc0", "isc")
 MIN_PROBABILITY = 0.5
 MIN_TEMPLATE = 0.6
 UNKNOWN = "unknown"
@@ -110,6 +110,11 @@ ORDINARY = [
 NAMES = [*TEMPLATES, UNKNOWN]
 
 
+for _text in (x for own in (*TEMPLATES.values(), *SHORT_NAMES.values()) for x in own):
+    if not (re.search(ANCHORS, _text) and any(r in _text for r in ROOTS)):
+        raise ValueError(f"no anchor in {_text!r}")
+
+
 def words(text: str) -> list[str]:
     return re.findall("[a-z0-9]+", text.lower())
 

@@ -105,6 +105,14 @@ def test_licence_families(spark):
     assert licence_scan.scan(documents(spark, ODD).limit(0)).count() == 0
 
 
+def test_every_template_is_found(spark):
+    own = [(40 + i, family, text) for i, (family, text) in enumerate((f, t) for f, texts in licence_scan.TEMPLATES.items() for t in texts)]
+    judge = licence_scan.model().probabilities
+    want = {i for i, _, t in own for p in [judge(t)] if licence_scan.NAMES[int(np.argmax(p))] != licence_scan.UNKNOWN and max(p) >= licence_scan.MIN_PROBABILITY}
+    got = {r.doc_id for r in licence_scan.scan(documents(spark, [(i, t) for i, _, t in own])).collect()}
+    assert got == want and {i for i, _, t in own if t.startswith(("permission to use", "proprietary and"))} <= got
+
+
 # ---- classifiers
 
 
