@@ -66,16 +66,14 @@ def _scored_subsets(subsets: DataFrame, k: int, criterion: str) -> DataFrame:
 def best_categorical(counts: DataFrame, k: int, criterion: str = "gini", mode: str = "auto", limit: int = 12) -> DataFrame:
     """One row per (node, attr); counts: (node, attr, cat, c0..). The first value stands on the left.
 
-    exhaustive: all subsets, up to `limit` values; ordered: subsets along the share of class 0, best for two classes; one_vs_rest; greedy: values
+    exhaustive: all subsets, up to `limit` values, beyond it as auto; ordered: subsets along the share of class 0, best for two classes; one_vs_rest; greedy: values
     join the left side one at a time while the score falls; auto: exhaustive, and beyond `limit` ordered for two classes, else greedy.
     """
     rows = _gathered(counts, k).where(F.size("values") > 1)
     n = F.size("values")
-    if mode == "auto":
+    if mode in ("auto", "exhaustive"):
         small, large = rows.where(n <= limit), rows.where(n > limit)
         return _exhaustive(small, k, criterion).unionByName(_ordered(large, k, criterion) if k == 2 else _greedy(large, k, criterion))
-    if mode == "exhaustive":
-        return _exhaustive(rows.where(n <= limit), k, criterion)
     return {"ordered": _ordered, "greedy": _greedy, "one_vs_rest": _one_vs_rest}[mode](rows, k, criterion)
 
 

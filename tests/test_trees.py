@@ -212,3 +212,12 @@ def test_cost_model_and_mllib(spark, sf_small):
     model = baselines.mllib_tree(LI.frame(spark, sf_small), "cls", LI.specs)
     rows = model.transform(LI.frame(spark, sf_small))
     assert rows.where("prediction = _label").count() > 5500
+
+
+def test_exhaustive_with_many_values(spark):
+    from attrtree.operators.splits import best_categorical
+
+    for k in (2, 3):
+        counts = spark.createDataFrame([(1, "a", f"v{i:02}", *(5 * (i % k == j) for j in range(k))) for i in range(14)], "node long, attr string, cat string, " + ", ".join(f"c{j} long" for j in range(k)))
+        got = best_categorical(counts, k, mode="exhaustive").collect()
+        assert [(r.attr, r.subset) for r in got] == [(r.attr, r.subset) for r in best_categorical(counts, k).collect()] and len(got) == 1
