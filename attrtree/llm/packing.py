@@ -35,7 +35,7 @@ def cut_pieces(docs: DataFrame, tokenizer: str, end_id: int = 0, capacity: int =
     def run(batches):
         encoder, task, seen = encoder_of(tokenizer, limit=known), TaskContext.get().partitionId(), np.zeros(capacity + 1, dtype=np.int64)
         end, size = np.asarray([end_id], "<u4").tobytes(), 4 * capacity
-        for batch in pieces(batches):
+        for batch in pieces(batches, 1 << 22):
             rows = []
             coded = encoder.encode([t or "" for t in batch.column("text").to_pylist()])
             for name, ids in zip(batch.column("doc_id").to_pylist(), coded, strict=True):

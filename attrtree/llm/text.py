@@ -10,6 +10,7 @@ import uuid
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pyarrow.compute as pc
 
 #: ASCII white space as the operators' contracts have it: space and 0x09-0x0D.
@@ -23,7 +24,8 @@ LOWER[65:91] += 32
 _CUT = re.compile(r"(?<=\S) (?=\S)")
 _UNEVEN = re.compile(r"\s\s|^\s|\s\Z")
 _ENDS = "!.,*#$%&|;:?)"
-_PAIRS = ("  ", " \n", "\n ", *"\t\r\x0b\x0c\x1c\x1d\x1e\x1f")
+_PAIRS = ("  ", " \n", "\n ", "\n\n", *"\t\r\x0b\x0c\x1c\x1d\x1e\x1f")
+_WIDE = [chr(i) for i in range(128, 0x3001) if chr(i).isspace()]
 
 _BASE = 0x9E3779B97F4A7C15 | 1
 _MASK = (1 << 64) - 1
@@ -91,9 +93,9 @@ def to_bytes(text) -> bytes:
 
 
 def uneven(text: str) -> bool:
-    """Whether some space stands beside white space or at an end, so that the text isn't cut at every space."""
-    if text.isascii():
-        return text[:1] == " " or text[-1:] == " " or any(p in text for p in _PAIRS)
+    """Whether some white space stands beside white space or at an end, so that the text isn't cut at every space and newline."""
+    if text.isascii() or not any(c in text for c in _WIDE):
+        return text[:1] in (" ", "\n") or text[-1:] in (" ", "\n") or any(p in text for p in _PAIRS)
     return _UNEVEN.search(text) is not None
 
 
@@ -101,11 +103,12 @@ class Encoder:
     """Ids of whole texts by a file of the tokenizers library, as little-endian unsigned 32-bit integers.
 
     A space between two characters that are no white space always starts a new pre-token in the kinds
-    of file that the operators use, so texts are cut there, each distinct piece goes to the library
-    once, and the pieces' ids are put together again. New pieces go to it many at a time in one text:
-    where the vocabulary marks word starts with the space itself the marks give the pieces back, where
-    it marks word ends a control character stands between the pieces. A count that doesn't fit sends
-    the pieces one by one. `limit` bounds the pieces that are kept.
+    of file that the operators use, and a newline there is one of its own or counts as a space. So texts are
+    cut there, each distinct piece goes to the library once, and the pieces' ids are put together again.
+    New pieces go to it many at a time in one text: where the vocabulary marks word starts with the space itself
+    the marks give the pieces back; where it marks word ends they do so for pieces of letters, and a control
+    character stands between the others. A count that doesn't fit sends the pieces one by one. The ids of what is
+    known lie in one array, with a slot per piece; `limit` bounds the slots.
     """
 
     def __init__(self, path: str, plain_specials: bool = False, limit: int = 600_000):
@@ -115,80 +118,154 @@ class Encoder:
         self.tokenizer = Tokenizer.from_file(path)
         if plain_specials:
             self.tokenizer.encode_special_tokens = True
-        self.limit, self.known, self.heads = limit, {}, {}
+        self.limit = limit
         vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
         self.size = max(vocabulary.values()) + 1
         self.starts = np.zeros(self.size, dtype=bool)
         self.starts[[i for t, i in vocabulary.items() if t[0] == "\u0120"]] = True
         self.spaced = self.starts.sum() > 100
-        # only where the file lower-cases by itself
+        self.finals = np.zeros(self.size, dtype=bool)
+        self.finals[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
+        # only where the file lower-cases, or takes newlines for spaces, by itself
         self.folds = self._ids(["The ABC XYZ It'S"]) == self._ids(["the abc xyz it's"])
-        self.ends: dict[str, bytes] = {}
+        self.flat_lines = self._ids(["a\nb.\nc"]) == self._ids(["a b. c"])
+        self.line = self._ids(["\n"])[0]
         self.mark = [] if self.spaced else self._ids(["a \x01 a"])[0][1:-1]
+        self._forget()
+
+    def _forget(self) -> None:
+        self.known: dict[str, int] = {}  # piece: slot
+        self.ends: dict[str, int] = {}  # punctuation behind a letter: slot
+        self.slots, self.ids, self.edges = 0, np.empty(1 << 16, dtype="<u4"), np.zeros(1 << 14, dtype=np.int64)
 
     def _ids(self, texts: list[str]) -> list[list[int]]:
         return [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _many(self, pieces: list[str]) -> list[bytes]:
-        """Ids of pieces that each follow a space."""
-        if self.spaced:
-            ids = np.asarray(self._ids([" " + " ".join(pieces)])[0], dtype="<u4")
-            at = np.flatnonzero(self.starts[ids])
+    def _many(self, pieces: list[str], line: bool) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of pieces that each follow a space, or are a newline and more, one after another, and their numbers."""
+        if self.spaced or line:
+            ids = np.asarray(self._ids(["".join(pieces) if line else " " + " ".join(pieces)])[0], dtype="<u4")
+            at = np.flatnonzero(ids == self.line[0] if line else self.starts[ids]) if not line or len(self.line) == 1 else ()
             if len(at) == len(pieces) and at[0] == 0:
-                raw, edge = ids.tobytes(), [*(at * 4).tolist(), 4 * len(ids)]
-                return [raw[a:b] for a, b in zip(edge, edge[1:], strict=False)]
+                return ids, np.diff(np.append(at, len(ids)))
+        elif pieces[0].isalpha():  # at least one word end each, so exactly one if the count fits
+            ids = np.asarray(self._ids([" ".join(pieces)])[0], dtype="<u4")
+            at = np.flatnonzero(self.finals[ids])
+            if len(at) == len(pieces) and at[-1] == len(ids) - 1:
+                return ids, np.diff(at, prepend=-1)
         elif len(self.mark) == 1 and not any("\x01" in p for p in pieces):
             ids = np.asarray(self._ids([" \x01 ".join(pieces)])[0], dtype="<u4")
-            at = np.flatnonzero(ids == self.mark[0])
-            if len(at) == len(pieces) - 1:
-                raw, edge = ids.tobytes(), [-4, *(at * 4).tolist(), 4 * len(ids)]
-                return [raw[a + 4 : b] for a, b in zip(edge, edge[1:], strict=False)]
-        return [np.asarray(x, dtype="<u4").tobytes() for x in self._ids([" " + p for p in pieces])]
-
-    def _end(self, end: str) -> bytes:
-        """Ids of punctuation behind a letter."""
+            apart = ids == self.mark[0]
+            if np.count_nonzero(apart) == len(pieces) - 1:
+                return ids[~apart], np.diff(np.concatenate([[-1], np.flatnonzero(apart), [len(ids)]])) - 1
+        return self._flat(self._ids(pieces if line else [" " + p for p in pieces]))
+
+    @staticmethod
+    def _flat(ids: list[list[int]]) -> tuple[np.ndarray, np.ndarray]:
+        return np.fromiter(itertools.chain.from_iterable(ids), dtype="<u4"), np.fromiter(map(len, ids), dtype=np.int64, count=len(ids))
+
+    def _add(self, ids: np.ndarray, sizes: np.ndarray) -> int:
+        """New slots; returns the first."""
+        first, filled = self.slots, int(self.edges[self.slots])
+        for name, least in (("ids", filled + len(ids)), ("edges", first + len(sizes) + 1)):
+            have = getattr(self, name)
+            if len(have) < least:
+                grown = np.zeros(max(least, len(have) * 3 // 2), dtype=have.dtype)
+                grown[: len(have)] = have
+                setattr(self, name, grown)
+        self.ids[filled : filled + len(ids)] = ids
+        self.edges[first + 1 : first + 1 + len(sizes)] = filled + np.cumsum(sizes)
+        self.slots += len(sizes)
+        return first
+
+    def _found(self, pieces: list[str]) -> np.ndarray:
+        """Slots of the pieces; -1 where unknown."""
+        return np.fromiter(map(self.known.get, pieces, itertools.repeat(-1)), dtype=np.int64, count=len(pieces))
+
+    def _gathered(self, slots: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of the slots, one after another, and their numbers."""
+        low = self.edges[slots]
+        sizes = self.edges[slots + 1] - low
+        before = np.cumsum(sizes) - sizes
+        return self.ids[np.repeat(low - before, sizes) + np.arange(int(sizes.sum()))], sizes
+
+    def _end(self, end: str) -> int:
         if end not in self.ends:
             whole, letter = self._ids(["a" + end, "a"])
-            self.ends[end] = np.asarray(whole[len(letter) :], dtype="<u4").tobytes()
+            self.ends[end] = self._add(*self._flat([whole[len(letter) :]]))
         return self.ends[end]
 
+    def _learn(self, pieces: list[str]) -> None:
+        """Slots for unknown pieces, all different."""
+        # punctuation that ends a piece, behind an ASCII letter or digit, is a pre-token of its own; other
+        # letters may be folded into marks, which join what follows
+        ended, stems, whole = [], [], []
+        for p in pieces:
+            stem = p.rstrip(_ENDS) if p[-1:] in _ENDS else p
+            if stem is not p and stem[-1:].isalnum() and stem[-1:].isascii():
+                ended.append(p)
+                stems.append(stem)
+            else:
+                whole.append(p)
+        new = dict.fromkeys(whole)
+        new.update(dict.fromkeys(s for s in stems if s not in self.known))
+        kinds: tuple[list, list, list] = [], [], []
+        for p in new:
+            kinds[0 if p.isalpha() else 2 if p[:1] == "\n" else 1].append(p)
+        for kind, own in enumerate(kinds):
+            for at in range(0, len(own), 100):
+                part = own[at : at + 100]
+                first = self._add(*self._many(part, kind == 2))
+                self.known.update(zip(part, range(first, first + len(part)), strict=True))
+        if ended:
+            after = [self._end(p[len(s) :]) for p, s in zip(ended, stems, strict=True)]
+            ids, sizes = self._gathered(np.stack([self._found(stems), np.array(after)], axis=1).reshape(-1))
+            first = self._add(ids, sizes.reshape(-1, 2).sum(axis=1))
+            self.known.update(zip(ended, range(first, first + len(ended)), strict=True))
+
     def encode(self, texts: list[str]) -> list[bytes]:
+        if not texts:
+            return []
+        if self.slots > self.limit:
+            self._forget()
         if self.folds:
             texts = [t.lower() if t.isascii() or not ("\u0130" in t or "\u03a3" in t) else t for t in texts]
-        cut = [_CUT.split(t) if uneven(t) else t.split(" ") for t in texts]
-        if len(self.known) + len(self.heads) > self.limit:
-            self.known.clear()
-            self.heads.clear()
-        known, heads = self.known, self.heads
-        flat = list(itertools.chain.from_iterable(cut))
-        found = list(map(known.get, flat))
-        missing = [i for i, x in enumerate(found) if x is None]
-        new = {flat[i] for i in missing}
-        # punctuation that ends a piece, behind a letter or digit, is a pre-token of its own
-        ended = [(p, stem, p[len(stem) :]) for p in new for stem in (p.rstrip(_ENDS),) if len(stem) < len(p) and stem[-1:].isalnum()]
-        new.difference_update(p for p, _, _ in ended)
-        new.update(stem for _, stem, _ in ended if stem not in known)
-        new = list(new)
-        for at in range(0, len(new), 100):
-            part = new[at : at + 100]
-            known.update(zip(part, self._many(part), strict=True))
-        known.update((p, known[stem] + self._end(end)) for p, stem, end in ended)
-        for i in missing:
-            found[i] = known[flat[i]]
-        first = list({x[0] for x in cut} - heads.keys())
-        heads.update((p, np.asarray(x, dtype="<u4").tobytes()) for p, x in zip(first, self._ids(first), strict=True))
-        out, at = [], 0
-        for x in cut:
-            found[at] = heads[x[0]]
-            out.append(b"".join(found[at : at + len(x)]))
-            at += len(x)
-        # long pieces, such as whole texts without cuts, are not worth keeping
-        for p in first:
-            if len(p) > 200:
-                del heads[p]
-        for p in itertools.chain(new, (x[0] for x in ended)):
-            if len(p) > 200:
-                del known[p]
+        even, other = [], []
+        for i, t in enumerate(texts):
+            (other if uneven(t) else even).append(i)
+        cut = [pc.split_pattern(pa.array([texts[i].replace("\n", " " if self.flat_lines else " \n") for i in even], pa.large_string()), " ")]
+        cut = pa.concat_arrays([*cut, pa.array([_CUT.split(texts[i]) for i in other], cut[0].type)])
+        edge = cut.offsets.to_numpy()
+        flat = cut.flatten()
+        coded = pc.dictionary_encode(flat)
+        own, turn = coded.dictionary.to_numpy(zero_copy_only=False).tolist(), coded.indices.to_numpy()
+        # the first piece of a text follows no space
+        heads = pc.dictionary_encode(flat.take(pa.array(edge[:-1])))
+        inner = np.ones(len(turn), dtype=bool)
+        inner[edge[:-1]] = False
+        needed = np.zeros(len(own), dtype=bool)
+        needed[turn[inner]] = True
+        slots = self._found(own)
+        missing = np.flatnonzero(needed & (slots < 0))
+        new = [own[k] for k in missing.tolist()]
+        # long pieces, such as whole texts without cuts, are not worth keeping, nor are first pieces
+        long = [p for p in new if len(p) > 200]
+        self._learn([p for p in new if len(p) <= 200] if long else new)
+        mark, kept = self.slots, len(self.known)
+        self._learn(long)
+        slots[missing] = self._found(new)
+        first = self._add(*self._flat(self._ids(heads.dictionary.to_pylist())))
+        where = slots[turn]
+        where[edge[:-1]] = first + heads.indices.to_numpy()
+        ids, sizes = self._gathered(where)
+        for p in list(itertools.islice(reversed(self.known), len(self.known) - kept)):
+            del self.known[p]
+        self.slots = mark
+        self.ends = {k: v for k, v in self.ends.items() if v < mark}
+        raw, at = ids.tobytes(), (4 * np.concatenate([[0], np.cumsum(sizes)])[edge]).tolist()
+        out = [b""] * len(texts)
+        for i, a, b in zip([*even, *other], at, at[1:], strict=False):
+            out[i] = raw[a:b]
         return out
 
 

@@ -137,7 +137,7 @@ def tokenised(docs: DataFrame, tokenizer: str, end_id: int = 0, id_col: str = "d
             ids = np.frombuffer(b"".join(held), dtype="<u4").astype(kind)
             return pa.RecordBatch.from_arrays([pa.array([pid], pa.int32()), pa.array([seq], pa.int32()), pa.array([at]), pa.array([n]), pa.array([names], pa.list_(pa.int64())), pa.array([lengths], pa.list_(pa.int64())), pa.array([ids.tobytes()])], ["pid", "seq", "at", "n", "doc_ids", "lengths", "ids"])
 
-        for batch in pieces(batches):
+        for batch in pieces(batches, 1 << 22):
             coded = encoder.encode([t or "" for t in batch.column("text").to_pylist()])
             for name, ids in zip(batch.column("doc_id").to_pylist(), coded, strict=True):
                 names.append(name)

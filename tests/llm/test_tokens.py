@@ -1,3 +1,4 @@
+import functools
 import zlib
 
 import numpy as np
@@ -26,11 +27,24 @@ def ids_of(path, texts):
 @settings(max_examples=150, deadline=None)
 @given(texts=st.lists(st.text(alphabet="ab .,'\n\t ́É!1\x01sA*%|İΣς)", max_size=40), min_size=1, max_size=5))
 def test_pieces_give_the_ids_of_whole_texts(path, texts):
-    encoder = _ENCODERS.setdefault(path, Encoder(path))
+    encoder = known_encoder(path)
     assert [np.frombuffer(x, "<u4").tolist() for x in encoder.encode(texts)] == ids_of(path, texts)
 
 
-_ENCODERS: dict = {}
+@functools.cache
+def known_encoder(path):
+    return Encoder(path)
+
+
+@pytest.mark.parametrize("path", [BYTE, WORD])
+def test_every_character_beside_punctuation(path):
+    """All characters up to the third plane before and after punctuation, a newline and a letter."""
+    encoder = known_encoder(path)
+    signs = [chr(i) for i in range(1, 0x30000) if not 0xD800 <= i < 0xE000]
+    for at in range(0, len(signs), 4096):
+        own = signs[at : at + 4096]
+        texts = [" ".join(f"{c}. a{c}) .{c} x\n{c}." for c in own[k : k + 8]) for k in range(0, len(own), 8)]
+        assert [np.frombuffer(x, "<u4").tolist() for x in encoder.encode(texts)] == ids_of(path, texts)
 
 
 @settings(max_examples=50, deadline=None)
