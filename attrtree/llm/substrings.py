@@ -2,14 +2,17 @@
 
 The suffixes are dealt so that equal windows of MIN_BYTES bytes meet: a window's key is the smallest hash among its
 `GRAM`-byte grams, which its bytes alone decide. Runs of window starts with one key form a context. Contexts whose
-key occurs once in the corpus, by a gram that occurs once, hold nothing repeated; equal contexts are one with a weight. The contexts of a key (those
-of many keys together, about `BATCH` bytes) get a suffix order and its Burrows-Wheeler transform. Starting with
+key occurs once in the corpus, by a gram that occurs once, hold nothing repeated; equal contexts are one with a weight. The
+contexts of a key (those of many keys together, about `WORK` bytes) get a suffix order and its Burrows-Wheeler transform. Starting with
 the interval of all suffixes, backward extension in breadth-first order sets the common prefixes of neighbouring suffixes by
 increasing length and stops at MIN_BYTES; what is still unset then is longer. Suffixes between two set places share
 their window, and it is repeated where their weights add up to two or more.
 
-A key with more than BATCH bytes of contexts is split; its parts report their windows' hashes with weights, which
-are added up over the parts. Nothing is gathered per document but its own runs.
+A key with more than `BATCH` bytes of different contexts is dealt again. The place of the key's first gram in a window is decided by the window's bytes
+too, and so are the bytes that all windows with a place in some range have in common: key, range and common bytes are the new key of the
+run of windows inside the range. The ranges narrow by four at a time, down to one place, where all windows of a key are equal and one
+context with a weight. Runs whose new key occurs once are gone at once, equal ones are one again, so that every window goes through the search above in
+some part of bounded size and a group costs rows in proportion to its size. Nothing is gathered per document but its own runs.
 
 Cases: null and empty texts have no bytes; texts shorter than MIN_BYTES lose nothing; equal rows repeat one another, with
 equal or null doc_id too; an empty table gives an empty result; other columns are not read by `repeated_bytes` and stay in
@@ -30,6 +33,7 @@ from .text import mix64, pieces, span_hashes, stored, to_bytes
 MIN_BYTES = 200
 GRAM = 32
 BATCH = 1 << 20
+WORK = 1 << 18
 LONGEST_RUN = 4096
 
 
@@ -45,6 +49,14 @@ def _sliding(what, values: np.ndarray, across: int) -> np.ndarray:
     return what(values[: len(values) - (across - wide)], values[across - wide :]) if wide < across else values
 
 
+def _gram_hashes(data: np.ndarray, gram: int) -> np.ndarray:
+    h, step = data.astype(np.uint64) + np.uint64(1), 1
+    while step < gram:
+        h = h[:-step] * np.uint64(pow(0x9E3779B97F4A7C15, step, 1 << 64)) + h[step:]
+        step *= 2
+    return mix64(h)
+
+
 def contexts_of(texts: list[bytes], length: int = MIN_BYTES, gram: int = GRAM) -> tuple[np.ndarray, ...]:
     """(text, start, starts, key, hash, single) of each run of windows with one key; gram is a power of two.
 
@@ -57,11 +69,7 @@ def contexts_of(texts: list[bytes], length: int = MIN_BYTES, gram: int = GRAM) -
     if n < length:
         none = np.zeros(0, dtype=np.int64)
         return none, none, none, none, none, none.astype(bool)
-    h, step = data.astype(np.uint64) + np.uint64(1), 1
-    while step < gram:
-        h = h[:-step] * np.uint64(pow(0x9E3779B97F4A7C15, step, 1 << 64)) + h[step:]
-        step *= 2
-    h, across = mix64(h), length - gram + 1
+    h, across = _gram_hashes(data, gram), length - gram + 1
     low = _sliding(np.minimum, h, across)
     beyond = np.zeros(across - 1, dtype=np.uint64)
     smallest = np.flatnonzero(h == _sliding(np.maximum, np.concatenate([beyond, low, beyond]), across))
@@ -85,6 +93,26 @@ def contexts_of(texts: list[bytes], length: int = MIN_BYTES, gram: int = GRAM) -
     return text, start - begin[text], count, np.repeat(own[first], parts).view(np.int64), hashes.view(np.int64), np.repeat(single, parts)
 
 
+def finer_contexts(contexts: list[bytes], starts: np.ndarray, grams: np.ndarray, width: int, length: int = MIN_BYTES, gram: int = GRAM) -> tuple[np.ndarray, ...]:
+    """(context, start, starts, key, hash) of the runs of windows whose first gram with the context's hash has its place in one range of that width."""
+    data = np.frombuffer(b"".join(contexts), dtype=np.uint8)
+    sizes = np.fromiter(map(len, contexts), dtype=np.int64, count=len(contexts))
+    begin = np.cumsum(sizes) - sizes
+    h = _gram_hashes(data, gram)
+    places = np.flatnonzero(h == np.repeat(grams, sizes)[: len(h)])
+    own = np.repeat(np.arange(len(contexts)), starts)
+    at = np.arange(len(own)) + np.repeat(begin - (np.cumsum(starts) - starts), starts)
+    first = places[np.searchsorted(places, at)]  # inside the window, as its smallest gram
+    part = (first - at) // width
+    edge = np.flatnonzero(np.concatenate([[True], (own[1:] != own[:-1]) | (first[1:] != first[:-1]) | (part[1:] != part[:-1])]))
+    count = np.diff(np.append(edge, len(at)))
+    own, at, first, part = own[edge], at[edge], first[edge], part[edge]
+    low, high = part * width, np.minimum((part + 1) * width, length - gram + 1) - 1
+    common = span_hashes(data, first - low, first - high + length)
+    key = mix64(common + mix64(grams[own] + mix64(np.uint64(width << 32) + part.astype(np.uint64))))
+    return own, at - begin[own], count, key.view(np.int64), span_hashes(data, at, at + count + length - 1).view(np.int64)
+
+
 # ---- Burrows-Wheeler transform -----------------------------------------------------------------------
 
 
@@ -122,8 +150,9 @@ def shared_prefixes(symbols: np.ndarray, length: int = MIN_BYTES) -> tuple[np.nd
     before[order == 0] = 0
     turn = np.argsort(before, kind="stable")
     head = before[turn]
-    to = np.empty(n, dtype=np.int64)
-    to[turn] = np.arange(n)
+    to = np.empty(n, dtype=np.int32)
+    to[turn] = np.arange(n, dtype=np.int32)
+    owner, taken = np.zeros(n, dtype=np.int32), np.zeros(n, dtype=bool)
     known = np.zeros(n + 1, dtype=bool)
     known[[0, n]] = True
     low, high = np.array([0]), np.array([n])
@@ -132,15 +161,21 @@ def shared_prefixes(symbols: np.ndarray, length: int = MIN_BYTES) -> tuple[np.nd
             break
         size = high - low
         at = np.arange(size.sum()) + np.repeat(low - (np.cumsum(size) - size), size)
-        own = np.repeat(np.arange(len(low)), size)
+        own = np.repeat(np.arange(len(low), dtype=np.int32), size)
         if level:
             real = before[at] > 0
             at, own = at[real], own[real]
         goal = to[at]
-        by = np.argsort(goal)
-        goal, own = goal[by], own[by]
         if not len(goal):
             break
+        if len(goal) > n // 64:  # many places: mark them, the marks are in order
+            owner[goal], taken[goal] = own, True
+            goal = np.flatnonzero(taken)
+            own = owner[goal]
+            taken[goal] = False
+        else:
+            by = np.argsort(goal)
+            goal, own = goal[by], own[by]
         cut = np.flatnonzero((goal[1:] != goal[:-1] + 1) | (own[1:] != own[:-1]) | (head[goal[1:]] != head[goal[:-1]]))
         low, high = goal[np.concatenate([[0], cut + 1])], goal[np.append(cut, len(goal) - 1)] + 1
         new = ~known[high]
@@ -185,63 +220,89 @@ def _contexts(keyed: DataFrame, length: int) -> DataFrame:
     return keyed.select("row", "doc_id", "text").mapInArrow(run, "row long, doc_id long, start long, starts int, key long, content long, single boolean")
 
 
-def _cut(wanted: DataFrame, length: int) -> DataFrame:
-    """Bytes of the contexts that stand in `wanted` beside their text."""
+def _cut(contexts: DataFrame, keyed: DataFrame, length: int) -> DataFrame:
+    """The contexts (key, content, starts, weight, and a place `at` where they stand) with their bytes."""
+    item = F.struct("key", "content", "weight", "starts", F.col("at.start").alias("start"))
+    items = contexts.groupBy(F.col("at.row").alias("row"), F.col("at.doc_id").alias("doc_id")).agg(F.collect_list(item).alias("items"))
+    one, two = keyed.alias("one"), items.alias("two")
+    wanted = one.join(two, (F.col("one.row") == F.col("two.row")) & F.col("one.doc_id").eqNullSafe(F.col("two.doc_id"))).select("text", "items")
 
     def run(batches):
         for batch in pieces(batches, 1 << 20):
             out = []
-            for text, items in zip(batch.column("text").to_pylist(), batch.column("items").to_pylist(), strict=True):
+            for text, own in zip(batch.column("text").to_pylist(), batch.column("items").to_pylist(), strict=True):
                 data = to_bytes(text)
-                for x in items:
-                    out.append((x["key"], x["content"], x["part"], x["split"], x["weight"], x["starts"], data[x["start"] : x["start"] + x["starts"] + length - 1]))
-            kinds = [pa.int64(), pa.int64(), pa.int32(), pa.bool_(), pa.int64(), pa.int32(), pa.binary()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], ["key", "content", "part", "split", "weight", "starts", "bytes"])
+                for x in own:
+                    out.append((x["key"], x["content"], x["weight"], x["starts"], data[x["start"] : x["start"] + x["starts"] + length - 1]))
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], ["key", "content", "weight", "starts", "bytes"])
 
-    return wanted.mapInArrow(run, "key long, content long, part int, split boolean, weight long, starts int, bytes binary")
+    # a repeated row stands there more than once; its contexts are needed once
+    return wanted.mapInArrow(run, "key long, content long, weight long, starts int, bytes binary")
 
 
 def _searched(contexts: DataFrame, length: int) -> DataFrame:
-    """Runs of repeated windows (kind 0: low and high byte in the context); of split keys all windows (kind 1: place, hash, weight)."""
-    schema = "kind int, key long, content long, low long, high long, weight long"
+    """(key, content, low, high) Runs of repeated windows: first and last byte in the context."""
 
     def search(rows):
         key, content, weight, starts = (np.array([r[k] for r in rows]) for k in range(4))
-        split, data = np.array([r[4] for r in rows]), [r[5] for r in rows]
-        at, number = window_classes(data, starts, length)
+        _, number = window_classes([r[4] for r in rows], starts, length)
         own = np.repeat(np.arange(len(rows)), starts)
         place = np.arange(len(own)) - np.repeat(np.cumsum(starts) - starts, starts)
-        total = np.bincount(number, weights=weight[own])
-        again = (total[number] >= 2) & ~split[own]
+        again = np.bincount(number, weights=weight[own])[number] >= 2
         along = np.concatenate([[False], again[1:] & again[:-1] & (own[1:] == own[:-1])])
         first = np.flatnonzero(again & ~along)
         last = np.flatnonzero(again & ~np.append(along[1:], False))
-        n = len(first)
-        columns = [np.zeros(n, np.int32), key[own[first]], content[own[first]], place[first], place[last] + length, np.zeros(n, np.int64)]
-        if split.any():
-            much = np.flatnonzero(split[own])
-            flat = np.frombuffer(b"\0".join(data) + b"\0", dtype=np.uint8)
-            hashes = span_hashes(flat, at[much], at[much] + length).view(np.int64)
-            more = [np.ones(len(much), np.int32), key[own[much]], content[own[much]], place[much], hashes, weight[own[much]]]
-            columns = [np.concatenate(x) for x in zip(columns, more, strict=True)]
-        return pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["kind", "key", "content", "low", "high", "weight"])
+        columns = [key[own[first]], content[own[first]], place[first], place[last] + length]
+        return pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["key", "content", "low", "high"])
 
     def run(batches):
         held, size, last = [], 0, None
         for batch in pieces(batches, BATCH, "bytes"):
-            columns = [batch.column(c).to_pylist() for c in ("key", "content", "weight", "starts", "split", "bytes", "part")]
-            for r in zip(*columns, strict=True):
-                if size >= BATCH and (r[0], r[6]) != last:
+            for r in zip(*(batch.column(c).to_pylist() for c in ("key", "content", "weight", "starts", "bytes")), strict=True):
+                if size >= WORK and r[0] != last:
                     yield search(held)
                     held, size = [], 0
+                if held and r[:2] == held[-1][:2]:  # a repeated row's
+                    continue
                 held.append(r)
-                size += len(r[5])
-                last = (r[0], r[6])
+                size += len(r[4])
+                last = r[0]
         if held:
             yield search(held)
 
     parts = int(contexts.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return contexts.repartition(parts, "key", "part").sortWithinPartitions("key", "part").mapInArrow(run, schema)
+    return contexts.repartition(parts, "key").sortWithinPartitions("key", "content").mapInArrow(run, "key long, content long, low long, high long")
+
+
+def _finer(contexts: DataFrame, width: int, length: int) -> DataFrame:
+    def run(batches):
+        for batch in pieces(batches, 1 << 20, "bytes"):
+            starts, grams = batch.column("starts").to_numpy().astype(np.int64), batch.column("gram").to_numpy().view(np.uint64)
+            own, low, count, key, content = finer_contexts(batch.column("bytes").to_pylist(), starts, grams, width, length)
+            up = [batch.column(c).take(pa.array(own)) for c in ("key", "content", "gram", "weight")]
+            yield pa.RecordBatch.from_arrays([*up, pa.array(low), pa.array(count.astype(np.int32)), pa.array(key), pa.array(content)], ["key", "content", "gram", "weight", "low", "starts", "finer_key", "finer_content"])
+
+    return contexts.mapInArrow(run, "key long, content long, gram long, weight long, low long, starts int, finer_key long, finer_content long")
+
+
+def _runs(light: DataFrame, heavy: DataFrame | None, widths: list[int], length: int) -> DataFrame:
+    """Runs of repeated windows in contexts of light keys and, dealt again by ranges of the first width, of heavy ones (with their gram)."""
+    runs = stored(_searched(light, length), "searched", compression="zstd")
+    if heavy is None:
+        return runs
+    children = stored(_finer(heavy, widths[0], length), "finer-contexts", compression="zstd")
+    alike = children.groupBy(F.col("finer_key").alias("key"), F.col("finer_content").alias("content"), "starts", "gram").agg(F.sum("weight").alias("weight"), F.min(F.struct("key", "content", "low")).alias("at"))
+    alike = stored(alike, "distinct-finer", compression="zstd")
+    keys = stored(alike.groupBy("key").agg(F.sum("weight").alias("n"), F.sum(F.col("starts") + length).alias("size")).where("n > 1").select("key", (F.col("size") > (BATCH if widths[1:] else 1 << 62)).alias("heavy")), "finer-keys")
+    above = heavy.select(F.col("key").alias("_key"), F.col("content").alias("_content"), F.col("bytes").alias("_bytes"))
+    own = F.substring(F.col("_bytes"), (F.col("at.low") + 1).cast("int"), F.col("starts") + length - 1).alias("bytes")
+    bytes_of = alike.join(keys, "key").join(above, (F.col("at.key") == F.col("_key")) & (F.col("at.content") == F.col("_content"))).select("key", "content", "gram", "weight", "starts", "heavy", own)
+    bytes_of = stored(bytes_of, "finer-bytes", compression="zstd")
+    more = bytes_of.where("heavy") if not keys.where("heavy").isEmpty() else None
+    inner = _runs(bytes_of.where("not heavy"), more, widths[1:], length).select(F.col("key").alias("finer_key"), F.col("content").alias("finer_content"), F.col("low").alias("first"), F.col("high").alias("last"))
+    up = children.join(inner, ["finer_key", "finer_content"]).select("key", "content", (F.col("low") + F.col("first")).alias("low"), (F.col("low") + F.col("last")).alias("high"))
+    return stored(runs.unionByName(up), "searched-finer", compression="zstd")
 
 
 def repeated_spans(docs: DataFrame, length: int = MIN_BYTES, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -249,31 +310,19 @@ def repeated_spans(docs: DataFrame, length: int = MIN_BYTES, id_col: str = "doc_
     keyed = _keyed(docs, id_col, text_col)
     found = stored(_contexts(keyed, length), "contexts", compression="zstd")
     twice = found.groupBy("key").agg(F.count("*").alias("n"), F.bool_and("single").alias("single")).where("n > 1 or not single").select("key")
-    found = stored(found.drop("single").join(twice, "key"), "shared-contexts", compression="zstd")
+    found = stored(found.drop("single").join(stored(twice, "shared-keys", compression="zstd"), "key"), "shared-contexts", compression="zstd")
     alike = found.groupBy("key", "content", "starts").agg(F.count("*").alias("weight"), F.min(F.struct("row", "doc_id", "start")).alias("at"))
     alike = stored(alike, "distinct-contexts", compression="zstd")
-    # identical rows bring their contexts again, which are repeated anyway
-    # keys with many bytes of contexts are split; the others are whole in one part
-    large = alike.groupBy("key").agg(F.sum(F.col("starts") + length).alias("size")).where(F.col("size") > BATCH)
-    dealt = (
-        alike.join(large, "key", "left")
-        .withColumn("split", F.col("size").isNotNull())
-        .withColumn("part", F.when(F.col("split"), F.pmod(F.col("content"), F.ceil(2 * F.col("size") / BATCH))).otherwise(0).cast("int"))
-    )
-    items = dealt.groupBy(F.col("at.row").alias("row"), F.col("at.doc_id").alias("doc_id")).agg(F.collect_list(F.struct("key", "content", "part", "split", "weight", "starts", F.col("at.start").alias("start"))).alias("items"))
-    one, two = keyed.alias("one"), items.alias("two")
-    wanted = one.join(two, (F.col("one.row") == F.col("two.row")) & F.col("one.doc_id").eqNullSafe(F.col("two.doc_id"))).select("text", "items")
-    searched = stored(_searched(_cut(wanted, length), length), "searched", compression="zstd")
-    runs = searched.where("kind = 0").select("key", "content", "low", "high")
-    much = searched.where("kind = 1").select("key", "content", "low", F.col("high").alias("hash"), "weight")
-    repeated = much.groupBy("key", "hash").agg(F.sum("weight").alias("total")).where("total > 1").select("key", "hash")
-    places = much.join(repeated, ["key", "hash"]).groupBy("key", "content").agg(F.sort_array(F.collect_set("low")).alias("lows"))
-    # neighbouring starts form one run
-    starts = F.filter(F.col("lows"), lambda x, i: (i == 0) | (F.get(F.col("lows"), i - 1) != x - 1))
-    ends = F.filter(F.col("lows"), lambda x, i: (i == F.size("lows") - 1) | (F.get(F.col("lows"), i + 1) != x + 1))
-    much_runs = places.select("key", "content", F.explode(F.arrays_zip(starts.alias("low"), ends.alias("high"))).alias("x")).select("key", "content", F.col("x.low").alias("low"), (F.col("x.high") + length).alias("high"))
-    spans = found.join(runs.unionByName(much_runs), ["key", "content"]).select("row", "doc_id", (F.col("start") + F.col("low")).alias("low"), (F.col("start") + F.col("high")).alias("high"))
-    return spans.groupBy("row", "doc_id").agg(F.collect_list(F.struct("low", "high")).alias("spans"))
+    large = stored(alike.groupBy("key").agg(F.sum(F.col("starts") + length).alias("size")).where(F.col("size") > BATCH).select("key"), "heavy-keys")
+    if large.isEmpty():
+        runs = _runs(_cut(alike, keyed, length), None, [], length)
+    else:
+        places = length - GRAM + 1
+        widths = [4**k for k in range(16, -1, -1) if 4**k < places]
+        heavy = stored(_cut(alike.join(large, "key"), keyed, length).dropDuplicates(["key", "content"]).withColumn("gram", F.col("key")), "heavy-contexts", compression="zstd")
+        runs = _runs(_cut(alike.join(large, "key", "left_anti"), keyed, length), heavy, widths, length)
+    spans = found.join(runs, ["key", "content"]).select("row", "doc_id", (F.col("start") + F.col("low")).alias("low"), (F.col("start") + F.col("high")).alias("high"))
+    return spans.groupBy("row", "doc_id").agg(F.collect_set(F.struct("low", "high")).alias("spans"))
 
 
 def merged(spans: list[dict] | None) -> list[tuple[int, int]]:

@@ -72,5 +72,38 @@ def test_split_keys_and_odd_rows(spark, monkeypatch):
     assert substrings.repeated_bytes(docs.limit(0)).count() == 0 and substrings.without_repeats(docs.limit(0)).count() == 0
 
 
+def test_finer_runs_are_decided_by_their_windows():
+    """Every window stands in one run, equal windows have one key at every width, and at width 1 a key has one window."""
+    rng = random.Random(4)
+    core = bytes(rng.choice(b"abcd") for _ in range(400))
+    texts = [bytes(rng.choice(b"xyz") for _ in range(rng.randrange(80))) + core[rng.randrange(40) :] for _ in range(60)] + [b"ab " * 300, b"z" * 700]
+    text, start, starts, key, _, _ = substrings.contexts_of(texts)
+    contexts = [texts[t][a : a + n + 199] for t, a, n in zip(text.tolist(), start.tolist(), starts.tolist(), strict=True)]
+    for width in (64, 16, 4, 1):
+        own, low, count, finer, _ = substrings.finer_contexts(contexts, starts, key.view(np.uint64), width)
+        assert np.array_equal(np.bincount(own, weights=count), starts)
+        keys, windows = {}, {}
+        for o, a, n, k in zip(own.tolist(), low.tolist(), count.tolist(), finer.tolist(), strict=True):
+            for i in range(a, a + n):
+                assert keys.setdefault(contexts[o][i : i + 200], k) == k
+                windows.setdefault(k, set()).add(contexts[o][i : i + 200])
+        assert width > 1 or all(len(x) == 1 for x in windows.values())
+
+
+def test_large_group_of_near_copies(spark, monkeypatch):
+    """A group whose keys are dealt again down to single places equals brute force; the runs found there are few."""
+    monkeypatch.setattr(substrings, "BATCH", 1000)
+    rng = random.Random(5)
+    base = ["".join(rng.choice("abcdefgh") for _ in range(6)) for _ in range(90)]
+    rows = []
+    for i in range(400):
+        words = list(base)
+        words[rng.randrange(90)] = f"w{rng.randrange(9)}"
+        words[rng.randrange(90)] = f"own{i}"
+        rows.append((i, " ".join(words)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    assert sorted(map(tuple, substrings.repeated_bytes(docs).collect()), key=str) == brute(rows, 200)
+
+
 def test_cut_characters_go_whole():
     assert substrings.kept_text("aéb".encode(), [(2, 3)]) == "ab"
