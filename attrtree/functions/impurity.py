@@ -61,3 +61,18 @@ def node_impurity(criterion: str, counts: list[int]) -> float:
     if criterion == "entropy":
         return -sum(c / n * log2(c / n) for c in counts if c)
     return 1 - sum(c * c for c in counts) / (n * n)
+
+
+def split_value(criterion: str, left: list[int], total: list[int]) -> float:
+    """As SCORES, on plain numbers; an empty side counts as no split."""
+    from math import log2
+
+    right = [t - x for t, x in zip(total, left, strict=True)]
+    nl, nr = sum(left), sum(right)
+    if criterion == "gini":
+        return round((nl - sum(x * x for x in left) / max(nl, 1) + nr - sum(x * x for x in right) / max(nr, 1)) / (nl + nr), DIGITS)
+    inner = (nl * node_impurity("entropy", left) + nr * node_impurity("entropy", right)) / (nl + nr)
+    if criterion == "entropy":
+        return round(inner, DIGITS)
+    information = -sum(n / (nl + nr) * log2(n / (nl + nr)) for n in (nl, nr) if n)
+    return round(-(node_impurity("entropy", total) - inner) / information, DIGITS) if information else 0.0

@@ -140,12 +140,53 @@ def fit_cost_model(runs: list[tuple[float, int, float]], attributes: int = 4) ->
     return tuple(float(x) for x in found)
 
 
-def path_bytes(spark: SparkSession, path: str) -> dict[str, int]:
-    """Bytes of the files below each first folder of a path, by Hadoop's file system."""
+def path_bytes(spark: SparkSession, path: str, prefix: str = "") -> dict[str, int]:
+    """Bytes of the files below a path by its first folders, or by the folders at any depth whose name starts with the prefix (without it); by Hadoop's file system."""
     jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
-    top = jvm.org.apache.hadoop.fs.Path(path)
+    top, out = jvm.org.apache.hadoop.fs.Path(path), {}
     fs = top.getFileSystem(conf)
-    return {s.getPath().getName(): fs.getContentSummary(s.getPath()).getLength() for s in fs.listStatus(top) if s.isDirectory()}
+
+    def visit(at) -> None:
+        for s in fs.listStatus(at):
+            if s.isDirectory():
+                name = s.getPath().getName()
+                if name.startswith(prefix):
+                    key = name.removeprefix(prefix)
+                    out[key] = out.get(key, 0) + fs.getContentSummary(s.getPath()).getLength()
+                else:
+                    visit(s.getPath())
+
+    visit(top)
+    return out
+
+
+def times_by_attribute(log: DataFrame, op: str = "search") -> DataFrame:
+    """Seconds of each attribute by level, and its share of the level; log: (op, level, site, attr, seconds), as Ledger.frame."""
+    own = log.where((F.col("op") == op) & F.col("attr").isNotNull()).groupBy("level", "attr").agg(F.sum("seconds").alias("seconds"))
+    return own.withColumn("share", F.try_divide("seconds", F.sum("seconds").over(W.partitionBy("level"))))
+
+
+def barrier_times(log: DataFrame, op: str = "search") -> DataFrame:
+    """Per level: the slowest site, the seconds that the others waited for it, and the share of all sites' time that is waiting."""
+    own = log.where((F.col("op") == op) & F.col("site").isNotNull()).groupBy("level", "site").agg(F.sum("seconds").alias("s"))
+    out = own.groupBy("level").agg(F.count("*").alias("sites"), F.max("s").alias("slowest_s"), F.sum("s").alias("busy_s"))
+    return out.select("level", "sites", "slowest_s", (F.col("sites") * F.col("slowest_s") - F.col("busy_s")).alias("idle_s"), F.try_divide(F.col("sites") * F.col("slowest_s") - F.col("busy_s"), F.col("sites") * F.col("slowest_s")).alias("idle_share"))
+
+
+def cumulative_bytes(lists: DataFrame) -> DataFrame:
+    """Bytes of all lists of each attribute up to each level; lists: (level, attr, bytes)."""
+    per = lists.groupBy("level", "attr").agg(F.sum("bytes").alias("bytes"))
+    return per.withColumn("all_bytes", F.sum("bytes").over(W.partitionBy("attr").orderBy("level")))
+
+
+def queue_and_exec(log: DataFrame) -> DataFrame:
+    """Waiting and running time of jobs by load; log: (clients, submitted_s, started_s, finished_s)."""
+    return log.groupBy("clients").agg(F.count("*").alias("jobs"), F.avg(F.col("started_s") - F.col("submitted_s")).alias("queue_s"), F.avg(F.col("finished_s") - F.col("started_s")).alias("exec_s"))
+
+
+def responsiveness(log: DataFrame, op: str, limit: float) -> DataFrame:
+    """Share of the calls of an operation answered within the limit, by load; log: (clients, op, seconds)."""
+    return log.where(F.col("op") == op).groupBy("clients").agg(F.count("*").alias("calls"), F.avg((F.col("seconds") <= limit).cast("double")).alias("within"))
 
 
 def total(columns: list[Column]) -> Column:

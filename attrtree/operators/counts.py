@@ -32,7 +32,24 @@ def prefix_counts(counts: DataFrame, k: int) -> DataFrame:
 def cut_points(counts: DataFrame, buckets: int) -> DataFrame:
     """Per attribute, an array of at most `buckets` values that spread its distinct values evenly."""
     shares = [i / buckets for i in range(1, buckets)]
-    return counts.groupBy("attr").agg(F.array_sort(F.array_distinct(F.percentile_approx("num", shares, 1000))).alias("cuts"))
+    return counts.groupBy("attr").agg(F.array_sort(F.array_distinct(F.percentile_approx("num", shares, max(1000, 8 * buckets)))).alias("cuts"))
+
+
+#: Values (of all nodes together) that a range should hold at most, and the most ranges of an attribute.
+RANGE_VALUES, MOST_RANGES = 1 << 18, 1 << 14
+
+
+def enough_buckets(values: int, least: int = 64) -> int:
+    """Ranges for so many (node, value) pairs of an attribute: a range stays small however many there are."""
+    return min(MOST_RANGES, max(least, values // RANGE_VALUES + 1))
+
+
+def place_among(cuts: str, value: str = "num", step: int = 64):
+    """How many sorted cut points lie below the value; beyond `step` of them, first among every `step`th one."""
+    below = lambda a: F.size(F.filter(a, lambda x: x < F.col(value)))
+    coarse = F.transform(F.sequence(F.lit(step), F.greatest(F.size(cuts), F.lit(step)), F.lit(step)), lambda i: F.get(F.col(cuts), i - 1))
+    start = step * below(coarse)
+    return F.when(F.size(cuts) <= step, below(F.col(cuts))).otherwise(start + below(F.slice(F.col(cuts), start + 1, F.lit(step))))
 
 
 def range_offsets(bucketed: DataFrame, k: int) -> DataFrame:
@@ -45,7 +62,7 @@ def range_offsets(bucketed: DataFrame, k: int) -> DataFrame:
 
 def bucketed(counts: DataFrame, cuts: DataFrame) -> DataFrame:
     """Counts with the number of cut points below their value as their bucket; cuts: a row per attribute."""
-    return counts.join(F.broadcast(cuts), "attr").withColumn("bucket", F.size(F.filter("cuts", lambda x: x < F.col("num")))).drop("cuts")
+    return counts.join(F.broadcast(cuts), "attr").withColumn("bucket", place_among("cuts")).drop("cuts")
 
 
 def prefix_counts_two_level(counts: DataFrame, k: int, buckets: int = 64, cuts: DataFrame | None = None) -> DataFrame:

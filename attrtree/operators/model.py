@@ -33,6 +33,7 @@ class TreeModel:
     classes: tuple[str, ...]
     attributes: tuple[AttributeSpec, ...]
     nodes: dict[int, Node] = field(default_factory=dict)
+    null_value: str | None = None  # what a null of a categorical attribute counts as
 
     def label_of(self, node: Node) -> str:
         """The most frequent class, the smallest of several."""
@@ -41,46 +42,66 @@ class TreeModel:
     def leaves(self) -> list[Node]:
         return [n for _, n in sorted(self.nodes.items()) if n.attr is None]
 
+    def nulls_left(self, node: Node) -> bool:
+        """A null goes to the larger child."""
+        left, right = self.nodes.get(2 * node.code), self.nodes.get(2 * node.code + 1)
+        return left is not None and right is not None and left.size >= right.size
+
     def test(self, df: DataFrame, node: Node) -> Column:
-        """Whether a row goes left; a null goes to the larger child."""
+        """Whether a row goes left."""
         spec = next(s for s in self.attributes if s.name == node.attr)
-        value = value_of(df, spec)
+        value = value_of(df, spec, self.null_value)
         known = value <= node.threshold if node.threshold is not None else value.isin(*node.subset)
-        left, right = self.nodes.get(2 * node.code), self.nodes.get(2 * node.code + 1)
-        return F.coalesce(known, F.lit(left is not None and right is not None and left.size >= right.size))
+        return F.coalesce(known, F.lit(self.nulls_left(node)))
 
     def node_column(self, df: DataFrame) -> Column:
-        """The code of the leaf of each row, as one expression; trees beyond 200 leaves level by level."""
+        """The code of the leaf of each row, as one expression; for small trees."""
 
-        def at(code: int, depth: int) -> Column:
+        def at(code: int) -> Column:
             node = self.nodes[code]
             if node.attr is None:
                 return F.lit(code).cast("long")
-            return F.when(self.test(df, node), at(2 * code, depth + 1)).otherwise(at(2 * code + 1, depth + 1))
+            return F.when(self.test(df, node), at(2 * code)).otherwise(at(2 * code + 1))
+
+        return at(1)
 
-        return at(1, 0)
+    def with_leaf(self, df: DataFrame, name: str = "leaf", largest: int = 200) -> DataFrame:
+        """The code of the leaf of each row; beyond `largest` leaves by a table of the tests, a broadcast join per depth, so that the plan
+        grows with the depth of the tree only (at most max_nodes rows; a test is some 100 bytes)."""
+        if len(self.nodes) < 2 * largest:
+            return df.withColumn(name, self.node_column(df))
+        spark, place = df.sparkSession, {s.name: i + 1 for i, s in enumerate(self.attributes)}
+        tests = [(n.code, place[n.attr], n.threshold, None if n.subset is None else list(n.subset), self.nulls_left(n)) for n in self.nodes.values() if n.attr is not None]
+        table = F.broadcast(spark.createDataFrame(tests, "_code long, _place int, _threshold double, _subset array<string>, _nulls boolean"))
+        nums = F.array(*(value_of(df, s) if s.kind == "continuous" else F.lit(None).cast("double") for s in self.attributes))
+        cats = F.array(*(value_of(df, s, self.null_value) if s.kind == "categorical" else F.lit(None).cast("string") for s in self.attributes))
+        out = df.withColumn(name, F.lit(1).cast("long")).withColumn("_nums", nums).withColumn("_cats", cats)
+        left = F.coalesce(F.element_at("_nums", F.col("_place")) <= F.col("_threshold"), F.array_contains("_subset", F.element_at("_cats", F.col("_place"))), F.col("_nulls"))
+        for _ in range(max(self.nodes).bit_length() - 1):
+            step = F.when(F.col("_code").isNull(), F.col(name)).when(left, 2 * F.col(name)).otherwise(2 * F.col(name) + 1)
+            out = out.join(table, F.col(name) == F.col("_code"), "left").withColumn(name, step).drop("_code", "_place", "_threshold", "_subset", "_nulls")
+        return out.drop("_nums", "_cats")
 
     def transform(self, df: DataFrame) -> DataFrame:
         """leaf and prediction columns; works on streams too."""
-        if len(self.leaves()) <= 200:
-            out = df.withColumn("leaf", self.node_column(df))
-        else:
-            out = df.withColumn("leaf", F.lit(1).cast("long"))
-            for depth in range(max(self.nodes).bit_length() - 1):
-                own = [n for n in self.nodes.values() if n.attr is not None and n.code.bit_length() - 1 == depth]
-                for part in range(0, len(own), 100):
-                    step = F.col("leaf")
-                    for n in own[part : part + 100]:
-                        step = F.when((F.col("leaf") == n.code), F.when(self.test(df, n), 2 * n.code).otherwise(2 * n.code + 1)).otherwise(step)
-                    out = out.withColumn("leaf", step.cast("long"))
-        labels = F.create_map(*(x for n in self.leaves() for x in (F.lit(n.code).cast("long"), F.lit(self.label_of(n)))))
-        return out.withColumn("prediction", labels[F.col("leaf")])
-
-    def _condition(self, node: Node) -> str:
+        out = self.with_leaf(df)
+        labels = [(n.code, self.label_of(n)) for n in self.leaves()]
+        if len(labels) <= 200:
+            return out.withColumn("prediction", F.create_map(*(x for code, told in labels for x in (F.lit(code).cast("long"), F.lit(told))))[F.col("leaf")])
+        table = df.sparkSession.createDataFrame(labels, "leaf long, prediction string")
+        return out.join(F.broadcast(table), "leaf", "left").select(*df.columns, "leaf", "prediction")
+
+    def _condition(self, node: Node, left: bool = True) -> str:
+        """The test or its opposite; a null is named where it goes, so that each text is true or false for nulls too."""
+        name = node.attr
         if node.threshold is not None:
-            return f"{node.attr} <= {node.threshold!r}"
-        values = ", ".join("'" + v.replace("'", "''") + "'" for v in node.subset)
-        return f"{node.attr} IN ({values})"
+            text = f"{name} {'<=' if left else '>'} {node.threshold!r}"
+        else:
+            values = ", ".join("'" + v.replace("'", "''") + "'" for v in node.subset)
+            if self.null_value is not None:
+                return f"COALESCE({name}, '{self.null_value}') {'IN' if left else 'NOT IN'} ({values})"
+            text = f"{name} {'IN' if left else 'NOT IN'} ({values})"
+        return f"({text} OR {name} IS NULL)" if self.nulls_left(node) == left else text
 
     def to_sql(self) -> str:
         """A CASE expression of the predicted class."""
@@ -98,21 +119,28 @@ class TreeModel:
         for leaf in self.leaves():
             parts, code = [], leaf.code
             while code > 1:
-                condition = self._condition(self.nodes[code // 2])
-                parts.append(condition if code % 2 == 0 else f"NOT ({condition})")
+                parts.append(self._condition(self.nodes[code // 2], code % 2 == 0))
                 code //= 2
             out.append(f"{' AND '.join(reversed(parts)) or 'TRUE'} => {self.label_of(leaf)}")
         return out
 
     def to_json(self) -> str:
         nodes = [{"code": n.code, "counts": n.counts, "attr": n.attr, "threshold": n.threshold, "subset": n.subset, "score": n.score} for _, n in sorted(self.nodes.items())]
-        return json.dumps({"label": self.label, "classes": self.classes, "attributes": [[s.name, s.kind, s.site] for s in self.attributes], "nodes": nodes})
+        return json.dumps({"label": self.label, "classes": self.classes, "attributes": [[s.name, s.kind, s.site] for s in self.attributes], "nodes": nodes, "null_value": self.null_value})
 
     @staticmethod
     def from_json(text: str) -> TreeModel:
         d = json.loads(text)
         nodes = {n["code"]: Node(n["code"], tuple(n["counts"]), n["attr"], n["threshold"], None if n["subset"] is None else tuple(n["subset"]), n["score"]) for n in d["nodes"]}
-        return TreeModel(d["label"], tuple(d["classes"]), tuple(AttributeSpec(*a) for a in d["attributes"]), nodes)
+        return TreeModel(d["label"], tuple(d["classes"]), tuple(AttributeSpec(*a) for a in d["attributes"]), nodes, d.get("null_value"))
+
+    def save(self, spark: SparkSession, path: str) -> None:
+        """One row of JSON, in any store that Spark writes to."""
+        spark.createDataFrame([(self.to_json(),)], "model string").coalesce(1).write.mode("overwrite").parquet(path)
+
+    @staticmethod
+    def load(spark: SparkSession, path: str) -> TreeModel:
+        return TreeModel.from_json(spark.read.parquet(path).first()["model"])
 
     def to_pmml(self) -> str:
         def at(code: int, test: str) -> str:
@@ -147,7 +175,7 @@ def _cut(model: TreeModel, code: int) -> TreeModel:
     below = {c for c in model.nodes if c != code and c >> max(0, c.bit_length() - code.bit_length()) == code}
     nodes = {c: n for c, n in model.nodes.items() if c not in below}
     nodes[code] = Node(code, nodes[code].counts)
-    return TreeModel(model.label, model.classes, model.attributes, nodes)
+    return TreeModel(model.label, model.classes, model.attributes, nodes, model.null_value)
 
 
 def _z(cf: float) -> float:

@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..functions.impurity import SCORES
+from ..functions.impurity import SCORES, split_value
 
 SPLIT = ["node", "attr", "pos", "score", "kind", "threshold", "subset"]
 
@@ -74,6 +74,8 @@ def best_categorical(counts: DataFrame, k: int, criterion: str = "gini", mode: s
     if mode in ("auto", "exhaustive"):
         small, large = rows.where(n <= limit), rows.where(n > limit)
         return _exhaustive(small, k, criterion).unionByName(_ordered(large, k, criterion) if k == 2 else _greedy(large, k, criterion))
+    if mode == "ordered" and k != 2:
+        raise ValueError("subsets along the share of a class are best for two classes only")
     return {"ordered": _ordered, "greedy": _greedy, "one_vs_rest": _one_vs_rest}[mode](rows, k, criterion)
 
 
@@ -111,9 +113,9 @@ def _greedy(rows: DataFrame, k: int, criterion: str) -> DataFrame:
                 values = [(v["value"], [v[f"c{i}"] for i in range(k)]) for v in r.values]
                 left, have, best = {values[0][0]}, list(values[0][1]), None
                 while len(left) < len(values) - 1 or best is None:
-                    now = _gini_of(have, total)
+                    now = split_value(criterion, have, total)
                     best = now if best is None else best
-                    tries = [(_gini_of([a + b for a, b in zip(have, c, strict=True)], total), v, c) for v, c in values if v not in left] if len(left) < len(values) - 1 else []
+                    tries = [(split_value(criterion, [a + b for a, b in zip(have, c, strict=True)], total), v, c) for v, c in values if v not in left] if len(left) < len(values) - 1 else []
                     score, v, c = min(tries, default=(best, None, None), key=lambda x: (x[0], x[1] or ""))
                     if v is None or score >= best:
                         break
@@ -126,12 +128,6 @@ def _greedy(rows: DataFrame, k: int, criterion: str) -> DataFrame:
     return found.select("node", "attr", "score", F.lit("categorical").alias("kind"), F.lit(None).cast("double").alias("threshold"), "subset", *(f"l{i}" for i in range(k)), *(f"t{i}" for i in range(k)))
 
 
-def _gini_of(left: list[int], total: list[int]) -> float:
-    right = [t - x for t, x in zip(total, left, strict=True)]
-    nl, nr = sum(left), sum(right)
-    return round((nl - sum(x * x for x in left) / max(nl, 1) + nr - sum(x * x for x in right) / max(nr, 1)) / (nl + nr), 12)
-
-
 def with_positions(bests: DataFrame, names: list[str]) -> DataFrame:
     place = F.create_map(*(x for i, n in enumerate(names) for x in (F.lit(n), F.lit(i))))
     return bests.withColumn("pos", place[F.col("attr")])
