@@ -46,6 +46,9 @@ class Input:
 
 PLANTED_LINES = Input(f"SELECT l_quantity, l_extendedprice, l_returnflag, l_linestatus, CAST({PLANTED} AS VARCHAR(9)) AS cls FROM @lineitem", ("l_quantity", "l_extendedprice"), ("l_returnflag", "l_linestatus"), ("0", "1"), ("lineitem",))
 NOISY_LINES = Input(f"SELECT l_quantity, l_extendedprice, l_returnflag, l_linestatus, CAST(CASE WHEN {FLIP} THEN 1 - ({PLANTED}) ELSE {PLANTED} END AS VARCHAR(9)) AS cls FROM @lineitem", ("l_quantity", "l_extendedprice"), ("l_returnflag", "l_linestatus"), ("0", "1"), ("lineitem",))
+_NULLS = f"SELECT CASE WHEN l_orderkey % 10 = 0 THEN NULL ELSE l_quantity END AS l_quantity, CASE WHEN l_orderkey % 4 = 1 THEN NULL ELSE l_extendedprice END AS l_extendedprice, CASE WHEN l_linenumber = 2 THEN @none ELSE l_returnflag END AS l_returnflag, l_linestatus, CAST({PLANTED} AS VARCHAR(9)) AS cls FROM @lineitem"
+NULL_LINES = Input(_NULLS.replace("@none", "NULL"), ("l_quantity", "l_extendedprice"), ("l_returnflag", "l_linestatus"), ("0", "1"), ("lineitem",))
+NULL_VALUE_LINES = Input(_NULLS.replace("@none", "''"), ("l_quantity", "l_extendedprice"), ("l_returnflag", "l_linestatus"), ("0", "1"), ("lineitem",), _NULLS.replace("@none", "NULL"))
 ORDERS = Input("SELECT o_totalprice, CAST(epoch_us(o_orderdate) AS DOUBLE) AS o_orderdate, o_orderpriority, o_orderstatus AS cls FROM @orders", ("o_totalprice", "o_orderdate"), ("o_orderpriority",), ("F", "O", "P"), ("orders",), "SELECT o_totalprice, CAST(unix_micros(CAST(o_orderdate AS TIMESTAMP)) AS DOUBLE) AS o_orderdate, o_orderpriority, o_orderstatus AS cls FROM @orders")
 EVENTS = Input("SELECT value, CAST(hour(ts) AS DOUBLE) AS hour_of, CAST(json_extract(props, '$.k') AS DOUBLE) AS k, event_type AS cls FROM @events", ("value", "hour_of", "k"), (), ("click", "error", "purchase", "signup", "view"), ("events",), "SELECT value, CAST(hour(ts) AS DOUBLE) AS hour_of, CAST(get_json_object(props, '$.k') AS DOUBLE) AS k, event_type AS cls FROM @events")
 DOCUMENTS = Input("SELECT CAST(n_chars AS DOUBLE) AS n_chars, lang, CAST(quality AS VARCHAR(9)) AS cls FROM @documents JOIN @labels USING (doc_id)", ("n_chars",), ("lang",), ("0", "1"), ("documents", "labels"))

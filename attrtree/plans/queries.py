@@ -9,7 +9,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .. import measures
-from ..baselines import class_list_level, row_parallel_tree
+from ..baselines import class_list_level, class_list_tree, row_parallel_tree
 from ..functions.impurity import entropy, gini
 from ..operators import counts as cm
 from ..operators import lists as al
@@ -324,6 +324,29 @@ _leaf_query("tree_leaf_counts_lang", inputs.LANGUAGE, 3)
 _leaf_query("tree_leaf_counts_noisy", inputs.NOISY_LINES, 3)
 
 
+_leaf_query("tree_leaf_counts_nulls", inputs.NULL_LINES, 3)
+
+
+def _with_nulls(source: inputs.Input, **options):
+    def run(spark, d):
+        df = al.with_record_id(source.frame(spark, d), "dense")
+        model = train(df, "cls", source.specs, max_depth=2, **options)
+        return model.transform(df).groupBy("leaf", "cls").agg(F.count("*").alias("cnt"))
+
+    return run
+
+
+_TWO_LEVELS = "WITH {0} SELECT CAST(node AS BIGINT) AS leaf, cls, count(*) AS cnt FROM rows2 GROUP BY 1, 2"
+query("tree_leaf_counts_nulls_marked", _TWO_LEVELS.format(sql.grown(inputs.NULL_LINES, 2)))(_with_nulls(inputs.NULL_LINES, nulls="majority_side", state="mark", how="bitmap", probe="both"))
+query("tree_leaf_counts_null_value", _TWO_LEVELS.format(sql.grown(inputs.NULL_VALUE_LINES, 2)))(_with_nulls(inputs.NULL_VALUE_LINES, nulls="as_value", state="rewrite"))
+query("class_list_tree", _TWO_LEVELS.format(sql.grown(LI, 2)))(lambda spark, d: _class_list(spark, d))
+
+
+def _class_list(spark, d):
+    df = al.with_record_id(LI.frame(spark, d), "dense")
+    return class_list_tree(df, "cls", LI.specs, max_depth=2).transform(df).groupBy("leaf", "cls").agg(F.count("*").alias("cnt"))
+
+
 @query("level2_best_splits", f"WITH {sql.grown(LI, 2)} SELECT CAST(node AS BIGINT) AS node, attr, score, threshold, array_to_string(subset, ',') AS subset FROM best1")
 def _(spark, d):
     model = train(LI.frame(spark, d), "cls", LI.specs, max_depth=2)
@@ -414,6 +437,45 @@ def _(spark, d):
     return measures.distribution_cost(measures.published_runs(spark))
 
 
+# the trace of events stands for a run log: who did what at which level in how many seconds
+_SPANS = "spans AS (SELECT event_type AS op, CAST(user_id % 4 AS INT) AS level, concat('site', CAST(user_id % 3 AS VARCHAR(9))) AS site, concat('a', CAST(event_id % 5 AS VARCHAR(9))) AS attr, value AS seconds FROM events)"
+
+
+def _spans(spark, d):
+    return table(spark, d, "events").select(F.col("event_type").alias("op"), (F.col("user_id") % 4).cast("int").alias("level"), F.concat(F.lit("site"), F.col("user_id") % 3).alias("site"), F.concat(F.lit("a"), F.col("event_id") % 5).alias("attr"), F.col("value").alias("seconds"))
+
+
+def _per_attribute(name: str, op: str):
+    text = f"WITH {_SPANS}, s AS (SELECT level, attr, sum(seconds) AS seconds FROM spans WHERE op = '{op}' GROUP BY 1, 2) SELECT level, attr, round(seconds, 4) AS seconds, round(seconds / sum(seconds) OVER (PARTITION BY level), 6) AS share FROM s"
+    query(name, text)(lambda spark, d: measures.times_by_attribute(_spans(spark, d), op).select("level", "attr", F.round("seconds", 4).alias("seconds"), F.round("share", 6).alias("share")))
+
+
+_per_attribute("search_times_by_attribute", "click")
+_per_attribute("split_times_by_attribute", "view")
+
+
+@query("barrier_times", f"WITH {_SPANS}, s AS (SELECT level, site, sum(seconds) AS s FROM spans WHERE op = 'click' GROUP BY 1, 2) SELECT level, count(*) AS sites, round(max(s), 4) AS slowest_s, round(count(*) * max(s) - sum(s), 4) AS idle_s, round((count(*) * max(s) - sum(s)) / (count(*) * max(s)), 6) AS idle_share FROM s GROUP BY 1")
+def _(spark, d):
+    return measures.barrier_times(_spans(spark, d), "click").select("level", "sites", *(F.round(c, n).alias(c) for c, n in (("slowest_s", 4), ("idle_s", 4), ("idle_share", 6))))
+
+
+@query("cumulative_list_bytes", "SELECT level, attr, bytes, CAST(sum(bytes) OVER (PARTITION BY attr ORDER BY level) AS BIGINT) AS all_bytes FROM (SELECT CAST(user_id % 4 AS INT) AS level, event_type AS attr, CAST(sum(octet_length(encode(props))) AS BIGINT) AS bytes FROM events GROUP BY 1, 2)")
+def _(spark, d):
+    return measures.cumulative_bytes(table(spark, d, "events").select((F.col("user_id") % 4).cast("int").alias("level"), F.col("event_type").alias("attr"), F.octet_length("props").cast("long").alias("bytes")))
+
+
+@query("queue_and_exec", "SELECT user_id % 7 AS clients, count(*) AS jobs, round(avg(value - value / 2), 4) AS queue_s, round(avg(event_id % 10), 4) AS exec_s FROM events GROUP BY 1")
+def _(spark, d):
+    log = table(spark, d, "events").select((F.col("user_id") % 7).alias("clients"), (F.col("value") / 2).alias("submitted_s"), F.col("value").alias("started_s"), (F.col("value") + F.col("event_id") % 10).alias("finished_s"))
+    return measures.queue_and_exec(log).select("clients", "jobs", F.round("queue_s", 4).alias("queue_s"), F.round("exec_s", 4).alias("exec_s"))
+
+
+@query("responsiveness", "SELECT user_id % 7 AS clients, count(*) AS calls, round(avg(CASE WHEN value <= 50 THEN 1.0 ELSE 0.0 END), 6) AS within FROM events WHERE event_type = 'view' GROUP BY 1")
+def _(spark, d):
+    log = table(spark, d, "events").select((F.col("user_id") % 7).alias("clients"), F.col("event_type").alias("op"), F.col("value").alias("seconds"))
+    return measures.responsiveness(log, "view", 50.0).select("clients", "calls", F.round("within", 6).alias("within"))
+
+
 @query("sizeup_fit", f"WITH {_RUNS} SELECT config, workers, round(regr_slope(seconds, n / 1e6::DOUBLE), 4) AS s_per_million, round(regr_intercept(seconds, n / 1e6::DOUBLE), 4) AS fixed_s FROM runs GROUP BY 1, 2")
 def _(spark, d):
     return measures.size_up(measures.published_runs(spark))

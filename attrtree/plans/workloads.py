@@ -7,11 +7,12 @@ import uuid
 from collections.abc import Sequence
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from .. import measures
 from ..baselines import TooLarge, memory_c45
 from ..operators import lists as al
-from ..operators.grow import PRESETS, Ledger, Options, train
+from ..operators.grow import PRESETS, Ledger, Options, train, train_sites
 from ..runtime.jobs import JobFactory, client_run
 from . import inputs
 
@@ -77,6 +78,33 @@ def load_grid(spark: SparkSession, clients: Sequence[int] = (1, 5), sizes: Seque
     return measures.load_grid(spark.createDataFrame(rows, "clients int, n long, seconds double"), planned)
 
 
+def attribute_times(spark: SparkSession, n: int = 100_000, max_depth: int = 3) -> tuple[DataFrame, DataFrame]:
+    """Search and split seconds of each attribute by level, of text lists that are rewritten with every level; and the bytes of all lists up to each level."""
+    ledger = Ledger()
+    train(inputs.synthetic(spark, n), "cls", inputs.PLANTED_LINES.specs, ledger, state="rewrite", list_format="csv", each_attribute=True, max_depth=max_depth)
+    log = ledger.frame(spark)
+    lists = spark.createDataFrame(ledger.lists, "level int, attr string, bytes long")
+    both = [measures.times_by_attribute(log, op).withColumn("op", F.lit(op)) for op in ("search", "split")]
+    return both[0].unionByName(both[1]), measures.cumulative_bytes(lists)
+
+
+def waiting(spark: SparkSession, n: int = 50_000, max_depth: int = 2) -> DataFrame:
+    """Seconds that sites wait for the slowest one at the barrier of each level."""
+    rows, ledger = inputs.synthetic(spark, n), Ledger()
+    own = {f"site{i}": [s] for i, s in enumerate(inputs.PLANTED_LINES.specs)}
+    train_sites({site: rows.select("rid", "cls", specs[0].name) for site, specs in own.items()}, "cls", own, ledger, max_depth=max_depth)
+    return measures.barrier_times(ledger.frame(spark))
+
+
+def poll_sweep(spark: SparkSession, sf_dir: str, polls: Sequence[float] = (0.05, 0.1, 0.5), clients: int = 2) -> DataFrame:
+    """Mean response of each operation by the polling interval: (poll, op, calls, mean_s)."""
+    out = None
+    for poll in polls:
+        own = measures.client_ops(client_load(spark, sf_dir, (clients,), poll)).select(F.lit(poll).alias("poll"), "op", "calls", "mean_s")
+        out = own if out is None else out.unionByName(own)
+    return out
+
+
 def disk_space(spark: SparkSession, sf_dir: str, path: str) -> DataFrame:
     """Bytes of each initial list as text and binary, and of the probes of a planted tree by level."""
     df = inputs.planted_with_ids(spark, sf_dir)
@@ -98,6 +126,8 @@ ABLATIONS: dict[str, list[dict]] = {
     "format": [{"state": "rewrite", "list_format": f} for f in ("csv", "parquet")],
     "search": [{"search": s} for s in ("exact", "two_level")],
     "order": [{"order": o} for o in ("level", "depth_first")],
+    "layout": [{"state": "rewrite", "layout": x} for x in ("vertical", "horizontal", "hybrid")],
+    "attributes": [{"each_attribute": x} for x in (False, True)],
 }
 
 

@@ -221,3 +221,68 @@ def test_exhaustive_with_many_values(spark):
         counts = spark.createDataFrame([(1, "a", f"v{i:02}", *(5 * (i % k == j) for j in range(k))) for i in range(14)], "node long, attr string, cat string, " + ", ".join(f"c{j} long" for j in range(k)))
         got = best_categorical(counts, k, mode="exhaustive").collect()
         assert [(r.attr, r.subset) for r in got] == [(r.attr, r.subset) for r in best_categorical(counts, k).collect()] and len(got) == 1
+
+
+NULL_ROWS = [(i, None if i % 7 == 0 else float(i % 23), None if i % 5 == 1 else "xyz"[i * i % 3], "k" if (i % 23 > 11) == (i * i % 3 == 1) else "j") for i in range(1, 401)]
+
+
+@pytest.mark.parametrize("nulls", ["majority_side", "as_value"])
+def test_nulls_every_way(spark, nulls):
+    """Counts are those of the rows at each node, whatever the state and the probe."""
+    from attrtree.operators.grow import train_sites
+
+    df = spark.createDataFrame(NULL_ROWS, "rid long, a double, b string, cls string").coalesce(2)
+    specs = [AttributeSpec("a", "continuous"), AttributeSpec("b", "categorical")]
+    want = train(df, "cls", specs, nulls=nulls, max_depth=3)
+    assert len(want.nodes) > 3 and min(min(n.counts) for n in want.nodes.values()) >= 0
+    real = {(r.leaf, r.cls): r["count"] for r in want.transform(df).groupBy("leaf", "cls").count().collect()}
+    assert real == {(n.code, c): k for n in want.leaves() for c, k in zip(want.classes, n.counts, strict=True) if k}
+    df.createOrReplaceTempView("some_nulls")
+    told = spark.sql(f"SELECT rid, {want.to_sql()} AS told FROM some_nulls").join(want.transform(df).select("rid", "prediction"), "rid")
+    assert told.where("told <> prediction").count() == 0
+    ways = [{"state": "mark", "probe": "both", "how": "bitmap"}, {"state": "rewrite", "probe": "both", "how": "bitmap"}, {"state": "mark", "how": "shuffle"}, {"state": "rewrite", "probe": "both", "how": "broadcast", "layout": "hybrid"}]
+    for o in ways:
+        assert same_tree(train(df, "cls", specs, nulls=nulls, max_depth=3, **o), want), o
+    own = {"A": specs[:1], "B": specs[1:]}
+    frames = {"A": df.select("rid", "a", "cls"), "B": df.select("rid", "b", "cls")}
+    assert same_tree(train_sites(frames, "cls", own, nulls=nulls, max_depth=3, probe="both", how="bitmap"), want)
+    with pytest.raises(ValueError, match="nulls"):
+        train_sites(frames, "cls", own)
+    assert same_tree(baselines.class_list_tree(df, "cls", specs, nulls=nulls, max_depth=3), want)
+
+
+def test_large_trees_by_a_table_of_tests(spark, sf_small, tmp_path):
+    df = LI.frame(spark, sf_small).limit(500)
+    m = train(df, "cls", LI.specs, max_depth=3)
+    want = df.withColumn("leaf", m.node_column(df)).groupBy("leaf").count().collect()
+    assert sorted(m.with_leaf(df, largest=1).groupBy("leaf").count().collect()) == sorted(want)
+    m.save(spark, f"{tmp_path}/m")
+    assert same_tree(TreeModel.load(spark, f"{tmp_path}/m"), m)
+
+
+def test_one_scan_a_level(spark, sf_small):
+    """A level reads its lists once; all else reads the table of counts."""
+    from attrtree.operators.grow import Options, level_bests
+    from attrtree.plans.queries import at_root
+
+    found = level_bests(at_root(LI.frame(spark, sf_small), LI.specs), LI.specs, ["0", "1"], Options())
+    assert found.inputFiles() and all("level-counts" in f for f in found.inputFiles())
+
+
+def test_times_and_bytes_by_attribute(spark):
+    ledger = Ledger()
+    train(inputs.synthetic(spark, 500), "cls", LI.specs, ledger, state="rewrite", list_format="csv", each_attribute=True, max_depth=1)
+    assert {a for op, _, _, a, _ in ledger.spans if op == "search" and a} == {s.name for s in LI.specs} == {a for op, _, _, a, _ in ledger.spans if op == "split" and a}
+    rows = measures.cumulative_bytes(spark.createDataFrame(ledger.lists, "level int, attr string, bytes long")).collect()
+    assert all(r.all_bytes >= r.bytes > 0 for r in rows) and {r.level for r in rows} == {0, 1}
+    ledger = Ledger()
+    train(inputs.synthetic(spark, 500), "cls", LI.specs, ledger, preset="row_parallel", fragments=3, max_depth=1)
+    assert {m[2] for m in ledger.messages if m[0] == "matrix"} == {"fragment0", "fragment1", "fragment2"}
+
+
+def test_greedy_follows_the_criterion(spark):
+    from attrtree.functions.impurity import SCORES, split_value
+
+    for name in SCORES:
+        row = spark.range(1).select(SCORES[name]([F.lit(3), F.lit(1)], [F.lit(9), F.lit(7)]).alias("x")).first()
+        assert abs(row.x - split_value(name, [3, 1], [9, 7])) < 1e-9
