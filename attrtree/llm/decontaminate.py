@@ -16,6 +16,8 @@ items and rows give rows each; an empty table gives an empty result; of the docu
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -70,9 +72,10 @@ class Index:
                 place.append(np.arange(len(own)))
         keys = np.concatenate(keys) if keys else np.zeros(0, dtype=np.uint64)
         order = np.argsort(keys, kind="stable")
-        self.keys = keys[order]
-        self.item = np.concatenate(item)[order] if item else order
-        self.place = np.concatenate(place)[order] if place else order
+        keys, item, place = keys[order], np.concatenate([order[:0], *item])[order], np.concatenate([order[:0], *place])[order]
+        # equal seeds at neighbouring places of an item (repeated words) are one entry, a run
+        first = np.flatnonzero(np.concatenate([[True], (keys[1:] != keys[:-1]) | (item[1:] != item[:-1]) | (place[1:] != place[:-1] + 1)])) if len(keys) else order
+        self.keys, self.item, self.place, self.run = keys[first], item[first], place[first], np.diff(np.append(first, len(keys)))
         self.bits = np.zeros(1 << 22, dtype=bool)
         self.bits[(self.keys & np.uint64((1 << 22) - 1)).astype(np.int64)] = True
 
@@ -82,10 +85,15 @@ class Index:
         for mask in sorted(self.masks):
             own = seeds(hashes, mask)
             at = np.flatnonzero(self.bits[(own & np.uint64((1 << 22) - 1)).astype(np.int64)])
+            # neighbouring windows with one seed are a run too; two runs meet on neighbouring lines, as many as their places together
+            first = np.flatnonzero(np.concatenate([[True], (at[1:] != at[:-1] + 1) | (own[at[1:]] != own[at[:-1]])])) if len(at) else at
+            at, run = at[first], np.diff(np.append(first, len(at)))
             low, high = np.searchsorted(self.keys, own[at]), np.searchsorted(self.keys, own[at], side="right")
             n = high - low
             row = np.arange(n.sum()) + np.repeat(low - (np.cumsum(n) - n), n)
-            out.append(np.stack([self.item[row], np.repeat(at, n) - self.place[row]], axis=1))
+            lines = np.repeat(run, n) + self.run[row] - 1
+            line = np.repeat(np.repeat(at, n) - self.place[row] - self.run[row] + 1, lines) + np.arange(lines.sum()) - np.repeat(np.cumsum(lines) - lines, lines)
+            out.append(np.stack([np.repeat(self.item[row], lines), line], axis=1))
         return np.unique(np.concatenate(out), axis=0)
 
 
@@ -123,17 +131,15 @@ def overlaps(index: Index, texts: list[bytes]) -> list[list[dict]]:
     return out
 
 
-def blocks(benchmark: DataFrame, item_col: str = "item_id", text_col: str = "text", limit: int = BLOCK_SEEDS) -> list[Index]:
-    """The benchmark's items in blocks of bounded size, one collected at a time."""
+def blocks(benchmark: DataFrame, item_col: str = "item_id", text_col: str = "text", limit: int = BLOCK_SEEDS) -> Iterator[Index]:
+    """The benchmark's items in blocks of bounded size, one collected and held at a time."""
     rows = benchmark.select(F.col(item_col).cast("long").alias("item_id"), F.col(text_col).alias("text")).where("text is not null")
     size = rows.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
     parts = -(-2 * len(MASKS) * size // (2 * limit)) or 1  # a word has two bytes at least, and gives a hash for each mask
-    out = []
     for k in range(parts):
         own = rows.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(parts)) == k).collect()
         if own:
-            out.append(Index([(r.item_id, to_bytes(r.text)) for r in sorted(own, key=lambda r: (r.item_id is None, r.item_id or 0, r.text))]))
-    return out
+            yield Index([(r.item_id, to_bytes(r.text)) for r in sorted(own, key=lambda r: (r.item_id is None, r.item_id or 0, r.text))])
 
 
 def with_overlaps(docs: DataFrame, index: Index, text_col: str, name: str) -> DataFrame:

@@ -53,7 +53,7 @@ def test_blocks_give_the_same(spark, sf, monkeypatch):
     docs, bench = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "benchmark"))
     whole = sorted(decontaminate.leaks(docs, bench).collect())
     monkeypatch.setattr(decontaminate.blocks, "__defaults__", ("item_id", "text", 20_000))
-    assert len(decontaminate.blocks(bench)) > 1
+    assert len(list(decontaminate.blocks(bench))) > 1
     assert sorted(decontaminate.leaks(docs, bench).collect()) == whole
 
 
@@ -166,3 +166,21 @@ def test_classifiers_on_odd_rows(spark, module):
         got = module.scored(docs, model).collect()
         assert len(got) == len(ODD) + 80 and all(0 <= r.score <= 1 for r in got)
         assert module.scored(docs.limit(0), model).count() == 0
+
+
+def test_repeated_words_meet_on_lines(spark):
+    """Items and texts of one word many times: hits in proportion to the words, and the rows of brute force."""
+    items = [(i, b"same " * 60) for i in range(20)] + [(90, b"a b " * 30)]
+    index = decontaminate.Index(items)
+    text = b"same " * 2000 + b"other words " + b"a b " * 40
+    hits = index.hits(decontaminate.word_hashes([text])[0])
+    assert len(hits) <= 20 * 2100 + 2 * 140
+    want = set()
+    for mask in decontaminate.MASKS:
+        own = decontaminate.seeds(decontaminate.word_hashes([text])[0], mask).tolist()
+        for k in (0, 20):
+            for p, x in enumerate(decontaminate.seeds(index.words[k], mask).tolist()):
+                want |= {(k, at - p) for at, y in enumerate(own) if x == y}
+    assert {tuple(h) for h in hits.tolist() if h[0] in (0, 20)} == want
+    found = decontaminate.overlaps(index, [text, b"same " * 12, b""])
+    assert len(found[0]) == 21 and found[0][0]["n_matched"] == 60 and found[1] == found[2] == []
