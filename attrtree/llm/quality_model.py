@@ -138,16 +138,24 @@ def sample(docs: DataFrame, labels: DataFrame, label: str, max_docs: int = MAX_D
     """Texts and labels to learn from: at most so many documents that aren't held out, by the hash of their id, and at most so many bytes."""
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("label")).where(F.col("label").isNotNull() & ~held_out("doc_id"))
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id", "label").limit(max_docs)
+    return collected(docs, chosen, max_bytes)
+
+
+def collected(docs: DataFrame, chosen: DataFrame, max_bytes: int) -> tuple[list[bytes], list[int]]:
+    """Texts and labels of the chosen documents (doc_id, label), by the crc32 of their id, up to max_bytes; the sizes are looked at before any text comes to the driver."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("text is not null").join(F.broadcast(chosen), "doc_id")
-    texts, out, size = [], [], 0
-    for r in sorted(((zlib.crc32(str(r.doc_id).encode()), r.doc_id, r.label, r.text) for r in rows.collect())):
-        data = to_bytes(r[3])
-        size += len(data)
-        if size > max_bytes and texts:
+    keys, size = {}, 0
+    for _, doc_id, label, n in sorted((zlib.crc32(str(r.doc_id).encode()), r.doc_id, r.label, r.n) for r in rows.select("doc_id", "label", F.octet_length("text").alias("n")).collect()):
+        size += n
+        if size > max_bytes and keys:
             break
-        texts.append(data)
-        out.append(int(r[2]))
-    return texts, out
+        keys[doc_id, label] = max(n, keys.get((doc_id, label), 0))
+    if not keys:
+        return [], []
+    kept = docs.sparkSession.createDataFrame([(*k, n) for k, n in keys.items()], "doc_id long, label int, most int")
+    found = rows.join(F.broadcast(kept), ["doc_id", "label"]).where(F.octet_length("text") <= F.col("most")).select("doc_id", "label", "text").collect()
+    own = sorted((zlib.crc32(str(r.doc_id).encode()), r.doc_id, r.label, r.text) for r in found)
+    return [to_bytes(r[3]) for r in own], [int(r[2]) for r in own]
 
 
 def scored(docs: DataFrame, model: Model, text_col: str = "text", name: str = "score") -> DataFrame:

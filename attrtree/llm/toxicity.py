@@ -19,7 +19,6 @@ doc_id each get their own score; null labels are not learned; without labels of
 
 from __future__ import annotations
 
-import zlib
 from collections import Counter
 
 import numpy as np
@@ -28,7 +27,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .quality_model import calibrated, held_out
+from .quality_model import calibrated, collected, held_out
 from .text import to_bytes
 
 WINDOW = 120
@@ -168,19 +167,11 @@ def train(texts: list[bytes], labels: list[int]) -> Model:
     return model
 
 
-def sample(docs: DataFrame, labels: DataFrame, label: str = "toxic") -> tuple[list[bytes], list[int]]:
+def sample(docs: DataFrame, labels: DataFrame, label: str = "toxic") -> tuple[list[bytes], list[int], tuple[int, int]]:
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("label")).where(F.col("label").isNotNull() & ~held_out("doc_id"))
     turn = (F.xxhash64("doc_id"), F.col("doc_id"))
     chosen = known.where("label = 1").orderBy(*turn).limit(MAX_TOXIC).unionByName(known.where("label = 0").orderBy(*turn).limit(MAX_ORDINARY))
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("text is not null").join(F.broadcast(chosen), "doc_id")
-    texts, out, size = [], [], 0
-    for _, _, kind, text in sorted((zlib.crc32(str(r.doc_id).encode()), r.doc_id, r.label, r.text) for r in rows.collect()):
-        data = to_bytes(text)
-        size += len(data)
-        if size > MAX_BYTES and texts:
-            break
-        texts.append(data)
-        out.append(int(kind))
+    texts, out = collected(docs, chosen, MAX_BYTES)
     # the shares of the labels as they are in the table, for the calibration
     n = dict(known.groupBy("label").count().collect())
     return texts, out, (n.get(1, 0), n.get(0, 0))
