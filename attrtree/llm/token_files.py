@@ -8,7 +8,7 @@ decoded side by side: one table look-up per id gives the symbol and the bits to
 
 Layout of a token file: a folder with `codebook` (id, bits) and `blocks`, both Parquet, so that any store
 that Spark reaches can hold it. A row of `blocks` has pid and seq (its place), start (ids before it in the
-file), doc_ids and lengths (its documents), checkpoints (little-endian 32-bit bit offsets) and payload.
+file), doc_ids and lengths (its documents), checkpoints (little-endian 64-bit bit offsets) and payload.
 
 Cases: a null text counts as empty and gives the end id alone; a null doc_id comes first; rows with
 equal doc_id are all kept, ordered by text; an empty table gives an empty file (codebook and blocks have no rows); other
@@ -87,7 +87,7 @@ def encode(ids: np.ndarray, bits: np.ndarray, codes: np.ndarray) -> tuple[bytes,
     packed = np.zeros((total >> 5) + 2, dtype=np.uint64)
     packed[word[starts]] += np.add.reduceat(value >> np.uint64(32), starts)
     packed[word[starts] + 1] += np.add.reduceat(value & np.uint64(0xFFFFFFFF), starts)
-    return packed.astype(">u4").tobytes()[: (total + 7) // 8], at[::STEP].astype("<u4").tobytes()
+    return packed.astype(">u4").tobytes()[: (total + 7) // 8], at[::STEP].astype("<u8").tobytes()
 
 
 class Decoder:
@@ -108,7 +108,7 @@ class Decoder:
             return np.zeros(0, dtype=np.uint32)
         words = np.frombuffer(payload + b"\0" * (-len(payload) % 4 + 4 * (STEP * self.top // 32 + 4)), dtype=">u4").astype(np.uint64)
         pair = (words[:-1] << np.uint64(32)) | words[1:]
-        at = np.frombuffer(checkpoints, dtype="<u4").astype(np.int64)
+        at = np.frombuffer(checkpoints, dtype="<u8").astype(np.int64)
         steps, shift = min(STEP, n), np.uint64(64 - self.top)
         out = np.empty((steps, len(at)), dtype=np.uint32)
         for k in range(steps):
