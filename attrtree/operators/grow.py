@@ -9,6 +9,7 @@ equal ones), and the split says so to whoever splits lists; `as_value` makes a n
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterable
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
@@ -57,6 +58,17 @@ class Options:
     nulls: str = "error"  # as_value (categorical), majority_side
 
 
+MAY_CROSS = {
+    "split": r"node|attr|kind|score|threshold|subset|pos|[lt]\d+",  # a site's best split of a node and its class counts
+    "probe": r"node|child|rid|chunk|bits|ids",
+    "sizes": r"node|left_n|right_n",
+}
+
+
+class Leak(ValueError):
+    pass
+
+
 @dataclass
 class Ledger:
     """What passed between sites and coordinator, and when."""
@@ -64,6 +76,15 @@ class Ledger:
     messages: list[tuple[str, int, str, str, int]] = field(default_factory=list)  # kind, level, from, to, rows or bytes
     spans: list[tuple[str, int, str | None, str | None, float]] = field(default_factory=list)  # op, level, site, attr, seconds
     lists: list[tuple[int, str, int]] = field(default_factory=list)  # level, attr, bytes written
+    crossed: list[tuple[str, int, str, tuple[str, ...]]] = field(default_factory=list)  # kind, level, site it left, its columns
+
+    def crossing(self, kind: str, level: int, site: str, rows: DataFrame) -> DataFrame:
+        """The rows, once it is sure that they hold no values or labels of single records."""
+        own = [c for c in rows.columns if not re.fullmatch(MAY_CROSS[kind], c)]
+        if own:
+            raise Leak(f"{own} may not leave {site}")
+        self.crossed.append((kind, level, site, tuple(rows.columns)))
+        return rows
 
     def send(self, kind: str, level: int, source: str, target: str, amount: int) -> None:
         self.messages.append((kind, level, source, target, amount))
@@ -326,7 +347,7 @@ def train_sites(sites: dict[str, DataFrame], label: str, attributes: dict[str, l
     def search(site: str) -> list:
         began = perf_counter()
         found = level_bests(_at_nodes(lists[site], able), attributes[site], classes, o).drop("pos")
-        out = global_best(with_positions(found, names)).collect()  # one row per open node
+        out = ledger.crossing("split", level, site, global_best(with_positions(found, names))).collect()  # one row per open node
         ledger.timed("search", level, began, site)
         return out
 
@@ -354,13 +375,15 @@ def train_sites(sites: dict[str, DataFrame], label: str, attributes: dict[str, l
             for site in sorted({site_of[x[1]] for x in splits}):
                 own = [x for x in splits if site_of[x[1]] == site]
                 cut = spark.createDataFrame(own, SPLITS)
-                part = build_probe(split_winning(_at_nodes(lists[site], [x[0] for x in own]), cut), cut, o.probe)
+                part = build_probe(split_winning(_at_nodes(lists[site], [x[0] for x in own]), cut), cut, o.probe).select("node", "rid", "child")
+                part = ledger.crossing("probe", level, site, part)
                 probe = part if probe is None else probe.unionByName(part)
                 for other in sites:
                     if other != site:
                         ledger.send("probe", level, site, other, sum(min(x[4], x[5]) if o.probe == "smaller" else x[4] + x[5] for x in own))
             probe = stored(probe_chunks(probe) if o.how == "bitmap" else probe, "site-probe")
-            cut = spark.createDataFrame(splits, SPLITS)
+            # the other sites learn the children's sizes, not the tests
+            cut = ledger.crossing("sizes", level, "coordinator", spark.createDataFrame(splits, SPLITS).select("node", "left_n", "right_n"))
             ids = sum(min(x[4], x[5]) if o.probe == "smaller" else x[4] + x[5] for x in splits)
             lists = dict(zip(sites, pool.map(move, sites), strict=True))
             level, able = level + 1, new
