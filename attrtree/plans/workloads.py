@@ -60,6 +60,21 @@ def client_load(spark: SparkSession, sf_dir: str, clients: Sequence[int] = (1, 5
     return spark.createDataFrame(out, "clients int, op string, seconds double")
 
 
+def thread_limit(factory: JobFactory, document: dict, clients: Sequence[int] = (1, 4, 16)) -> DataFrame:
+    """Waiting and running time of so many jobs that are submitted at once; beyond the factory's threads they wait."""
+    rows = []
+    for n in clients:
+        own = [factory.create() for _ in range(n)]
+        for job in own:
+            job.submit(document)
+        for job in own:
+            job.wait()
+            queued, run = job.queued_and_run()
+            rows.append((n, 0.0, queued, queued + run))
+            job.destroy()
+    return measures.queue_and_exec(factory.spark.createDataFrame(rows, "clients int, submitted_s double, started_s double, finished_s double"))
+
+
 def load_grid(spark: SparkSession, clients: Sequence[int] = (1, 5), sizes: Sequence[int] = (10_000, 20_000), max_rows: int = 100_000) -> tuple[DataFrame, DataFrame]:
     """Mean total response of in-memory jobs over clients and records, and the cells that are missing."""
     rows, root = [], spark.conf.get("spark.sql.warehouse.dir").rstrip("/")

@@ -179,6 +179,7 @@ class Job:
         self._messages: list[tuple[float, str, str]] = []
         self._progress, self._result, self._error, self.document = 0.0, None, None, None
         self._lock, self._future = threading.Lock(), None
+        self._times: dict[str, float] = {}  # submitted, began, ended
 
     def _move(self, to: JobState) -> None:
         with self._lock:
@@ -198,11 +199,13 @@ class Job:
             raise InvalidDocument("; ".join(issues))
         self._move(JobState.RUNNING)
         self.document, self._progress, self._error = doc, 0.0, None
+        self._times = {"submitted": time.perf_counter()}
         self._future = self.factory.pool.submit(self._run, doc)
         return self._future
 
     def _run(self, doc: dict) -> None:
         spark = self.factory.spark
+        self._times["began"] = time.perf_counter()
         try:
             spark.addTag(self.id)
             spark.sparkContext.setLocalProperty("spark.scheduler.pool", self.id)
@@ -224,6 +227,7 @@ class Job:
                 self._move(JobState.ERROR)
         finally:
             spark.removeTag(self.id)
+            self._times["ended"] = time.perf_counter()
 
     def status(self) -> dict:
         return {"id": self.id, "state": self.state.value, "progress": self._progress, "error": self._error, "document": self.document}
@@ -231,6 +235,14 @@ class Job:
     def progress(self) -> float:
         return self._progress
 
+    def queued_and_run(self) -> tuple[float, float]:
+        """Seconds in the queue and seconds of work of the last run; what has not ended counts until now."""
+        now, t = time.perf_counter(), self._times
+        if "submitted" not in t:
+            return 0.0, 0.0
+        began = t.get("began", now)
+        return began - t["submitted"], t.get("ended", now) - began
+
     def messages(self) -> list[tuple[float, str, str]]:
         return list(self._messages)
 
@@ -260,6 +272,8 @@ class InfoService:
         self._providers: dict[str, tuple[str, dict, dict, float]] = {}
         self._jobs: dict[str, Job] = {}
         self._lock = threading.Lock()
+        self._receivers: list = []
+        self._halt: threading.Event | None = None
 
     def register(self, provider: str, kind: str, static: dict[str, str], dynamic: dict[str, float] | None = None) -> None:
         with self._lock:
@@ -289,8 +303,54 @@ class InfoService:
         with self._lock:
             return [j.status() for j in self._jobs.values() if j.state is JobState.RUNNING]
 
+    def snapshot(self) -> list[dict]:
+        """Status of every known instance, whatever its state."""
+        with self._lock:
+            return [j.status() for j in self._jobs.values()]
+
+    def subscribe(self, receive) -> None:
+        """`receive` is called with each pushed snapshot."""
+        with self._lock:
+            self._receivers.append(receive)
+
+    def push(self) -> int:
+        """Sends the snapshot to all receivers; how many took it. One that fails misses this snapshot only."""
+        states, taken = self.snapshot(), 0
+        for receive in list(self._receivers):
+            try:
+                receive(states)
+                taken += 1
+            except Exception:  # noqa: BLE001  a receiver may fail in any way, the others still get theirs
+                continue
+        return taken
+
+    def push_every(self, seconds: float) -> None:
+        """Pushes in a thread of its own until stop_pushing."""
+        self.stop_pushing()
+        halt = self._halt = threading.Event()
+
+        def run() -> None:
+            while not halt.wait(seconds):
+                self.push()
+
+        threading.Thread(target=run, daemon=True).start()
+
+    def stop_pushing(self) -> None:
+        if self._halt is not None:
+            self._halt.set()
+            self._halt = None
+
+    def instances(self, spark: SparkSession) -> DataFrame:
+        rows = [(s["id"], s["state"], float(s["progress"]), s["error"], (s["document"] or {}).get("kind")) for s in self.snapshot()]
+        return spark.createDataFrame(rows, "id string, state string, progress double, error string, kind string")
+
+    def query(self, spark: SparkSession, sql: str) -> DataFrame:
+        """SQL over {providers} and {instances}, as they are now."""
+        return spark.sql(sql, providers=self.providers(spark), instances=self.instances(spark))
+
     def providers(self, spark: SparkSession) -> DataFrame:
-        rows = [(p, k, s, d, t) for p, (k, s, d, t) in sorted(self._providers.items())]
+        with self._lock:
+            rows = [(p, k, s, d, t) for p, (k, s, d, t) in sorted(self._providers.items())]
         return spark.createDataFrame(rows, "provider string, kind string, static map<string,string>, dynamic map<string,double>, updated_at double").withColumn("updated_at", F.timestamp_seconds("updated_at"))
 
 
@@ -308,6 +368,7 @@ class JobFactory:
         return job
 
     def close(self) -> None:
+        self.info.stop_pushing()
         self.pool.shutdown(wait=True, cancel_futures=True)
 
 
@@ -326,30 +387,34 @@ def match(providers: DataFrame, requires: str | dict, rank_by: str = "capacity D
 
 
 class Scheduler:
-    """Reservations of providers' capacities, and which provider a job goes to."""
+    """Reservations of providers' capacities, and which provider a job goes to. Safe to use from many threads."""
 
     def __init__(self, capacities: dict[str, float], policy: str = "least_loaded", journal: Journal | None = None):
         self.capacities, self.policy, self.load, self.turn, self.journal = capacities, policy, dict.fromkeys(capacities, 0.0), 0, journal
+        self._lock = threading.RLock()
 
     def reserve(self, provider: str, amount: float) -> bool:
-        ok = self.load[provider] + amount <= self.capacities[provider]
-        if ok:
-            self.load[provider] += amount
+        with self._lock:
+            ok = self.load[provider] + amount <= self.capacities[provider]
+            if ok:
+                self.load[provider] += amount
         if self.journal:
             self.journal.write(provider, "reservation", "info" if ok else "warn", f"{amount} {'granted' if ok else 'refused'}")
         return ok
 
     def release(self, provider: str, amount: float) -> None:
-        self.load[provider] = max(0.0, self.load[provider] - amount)
+        with self._lock:
+            self.load[provider] = max(0.0, self.load[provider] - amount)
 
     def place(self, amount: float = 1.0) -> str | None:
-        names = sorted(self.capacities)
-        if self.policy == "least_loaded":
-            names.sort(key=lambda p: (self.load[p] / self.capacities[p], p))
-        elif self.policy == "fair":
-            self.turn += 1
-            names = names[(self.turn - 1) % len(names) :] + names[: (self.turn - 1) % len(names)]
-        return next((p for p in names if self.reserve(p, amount)), None)
+        with self._lock:
+            names = sorted(self.capacities)
+            if self.policy == "least_loaded":
+                names.sort(key=lambda p: (self.load[p] / self.capacities[p], p))
+            elif self.policy == "fair":
+                self.turn += 1
+                names = names[(self.turn - 1) % len(names) :] + names[: (self.turn - 1) % len(names)]
+            return next((p for p in names if self.reserve(p, amount)), None)
 
 
 class Workflow:
@@ -449,6 +514,7 @@ def client_run(factory: JobFactory, document: dict, clients: int, poll: float =
             timed("poll_progress", job.progress)
             time.sleep(poll)
         log.append((clients, "exec", time.perf_counter() - began))
+        log.extend((clients, op, seconds) for op, seconds in zip(("queue", "run"), job.queued_and_run(), strict=True))
         timed("destroy", job.destroy)
         log.append((clients, "total", time.perf_counter() - began))
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -15,6 +15,15 @@ def _marked(records: DataFrame, late: str) -> DataFrame:
     return records.withWatermark("ts", late) if records.isStreaming else records
 
 
+def late_reports(progress: Iterable[dict]) -> int:
+    """What came behind the watermark and was left out, over a query's progress reports (query.recentProgress).
+
+    Spark counts after the map tasks have added up: one for each group of a window operator in a task, so fewer than the reports themselves
+    where several of one group are late at once. The watermark in question is that of the batch before.
+    """
+    return sum(int(o.get("numRowsDroppedByWatermark") or 0) for p in progress for o in p["stateOperators"])
+
+
 def latest_state(records: DataFrame) -> DataFrame:
     """The last report of each client (update mode on streams)."""
     return records.groupBy("user_id").agg(F.max_by("event_type", F.struct("ts", "event_id")).alias("state"), F.max("ts").alias("at"))

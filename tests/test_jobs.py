@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from attrtree.runtime import jobs
 from attrtree.sources import DataSource, mediate, open_source, pick_replica
-from attrtree.streaming import client_sessions, job_states, latest_state, load_windows, op_windows, streaming_counts, without_duplicates
+from attrtree.streaming import client_sessions, job_states, late_reports, latest_state, load_windows, op_windows, streaming_counts, without_duplicates
 
 
 @pytest.fixture
@@ -125,3 +125,88 @@ def test_streams_equal_their_batch_twins(spark, sf_small, tmp_path):
     assert run_stream(spark, stream(), without_duplicates, "append", "d").count() == events.count()
     states = run_stream(spark, stream(), job_states, "update", "j").where("state <> 'LOST'")
     assert states.count() == events.select("user_id").distinct().count() and states.agg(F.sum("reports")).first()[0] == 400
+
+
+def test_information_service_queries_and_push(spark, factory):
+    factory.info.register("a", "worker", {"location": "hall"}, {"free": 4.0})
+    factory.info.register("b", "worker", {}, {"free": 1.0})
+    job = factory.create()
+    assert [r.provider for r in factory.info.query(spark, "SELECT provider FROM {providers} WHERE dynamic['free'] > 2").collect()] == ["a"]
+    assert [tuple(r) for r in factory.info.query(spark, "SELECT id, state FROM {instances}").collect()] == [(job.id, "READY")]
+    got, told = [], threading.Event()
+
+    def broken(_):
+        raise OSError
+
+    def receive(states):
+        got.append(states)
+        told.set()
+
+    factory.info.subscribe(broken)
+    factory.info.subscribe(receive)
+    assert factory.info.push() == 1 and [s["id"] for s in got[0]] == [job.id]
+    told.clear()
+    factory.info.push_every(0.02)
+    assert told.wait(5)
+    factory.info.stop_pushing()
+    job.destroy()
+    assert factory.info.query(spark, "SELECT * FROM {instances}").count() == 0
+
+
+def test_scheduler_from_many_threads():
+    s = jobs.Scheduler({"x": 50.0, "y": 30.0}, "fair")
+    placed = []
+    threads = [threading.Thread(target=lambda: placed.extend(s.place() for _ in range(20))) for _ in range(6)]
+    for t in threads:
+        t.start()
+    for t in threads:
+        t.join()
+    assert placed.count("x") == 50 and placed.count("y") == 30 and placed.count(None) == 40
+
+
+def test_thread_limit(spark, factory):
+    from attrtree.plans.workloads import thread_limit
+
+    factory.catalogue.register_function("nap", lambda ctx, doc: time.sleep(0.1))
+    few, many = sorted(thread_limit(factory, {"kind": "nap"}, (4, 12)).collect())
+    assert (few.jobs, many.jobs) == (4, 12) and many.queue_s > few.queue_s + 0.05 and 0.09 < few.exec_s < 1
+
+
+def test_late_reports(spark, tmp_path):
+    def put(i, rows):
+        spark.createDataFrame(rows, "event_id long, ts string, user_id long, event_type string, value double").coalesce(1).write.parquet(f"{tmp_path}/in/f{i}")
+
+    put(0, [(1, "2024-01-02 00:00:00", 1, "view", 1.0)])
+    put(1, [(2, "2024-01-05 00:00:00", 1, "view", 1.0)])
+    put(2, [(6, "2024-01-05 00:00:30", 1, "view", 1.0)])
+    put(3, [(3, "2024-01-01 00:00:00", 1, "view", 1.0), (4, "2024-01-05 00:01:00", 1, "view", 3.0), (5, "2024-01-01 00:00:00", 2, "click", 1.0), (7, "2024-01-01 00:00:00", 2, "click", 1.0)])
+    rows = spark.readStream.schema("event_id long, ts string, user_id long, event_type string, value double").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in/*")
+    stream = op_windows(rows.withColumn("ts", F.col("ts").cast("timestamp")))
+    q = stream.writeStream.outputMode("append").format("parquet").option("path", f"{tmp_path}/out").option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True).start()
+    q.awaitTermination(120)
+    dropped = late_reports(json.loads(p.json) for p in q.recentProgress)
+    assert dropped == 2 and spark.read.parquet(f"{tmp_path}/out").agg(F.sum("calls")).first()[0] == 1
+
+
+def test_plan_training(spark, factory, sf_small):
+    from attrtree.operators.grow import Leak, Ledger, train
+    from attrtree.runtime.training import plan_training
+
+    for name, free in (("n1", 1.0), ("n2", 3.0), ("n3", 2.0), ("office", 9.0)):
+        factory.info.register(name, "desk" if name == "office" else "worker", {"location": f"{name}.site"}, {"free": free})
+    providers = factory.info.providers(spark)
+    entries = [{"name": "p_size", "kind": "continuous"}, {"name": "p_retailprice", "kind": "continuous"}, {"name": "p_brand", "kind": "categorical", "site": "n1"}]
+    doc = {"kind": "tree", "source": {"name": "p", "location": f"{sf_small}/part.parquet"}, "label": "p_type", "attributes": entries, "params": {"workers": 2, "max_depth": 1}}
+    plan = plan_training(spark, doc, providers)
+    assert {k: [s.name for s in v] for k, v in plan.sites.items()} == {"n1": ["p_brand"], "n2": ["p_size"], "n3": ["p_retailprice"]}
+    assert plan.locations["n2"] == "n2.site" and plan.options == {"max_depth": 1, "workers": 3, "assign": "round_robin"}
+    ledger = Ledger()
+    secret = plan_training(spark, {**doc, "params": {**doc["params"], "private": True}}, providers).run(spark, ledger)
+    alone = train(spark.read.parquet(f"{sf_small}/part.parquet"), "p_type", list(plan.attributes), max_depth=1)
+    assert sorted((c, n.counts) for c, n in secret.nodes.items()) == sorted((c, n.counts) for c, n in alone.nodes.items())
+    assert {k for k, *_ in ledger.crossed} == {"split", "probe", "sizes"} and not {"num", "cat", "cls"} & {c for *_, own in ledger.crossed for c in own}
+    with pytest.raises(Leak):
+        ledger.crossing("probe", 0, "n1", spark.range(1).selectExpr("id AS rid", "1 AS node", "2 AS child", "'x' AS cls"))
+    for change in ({"params": {"workers": 9}}, {"params": {"private": True}, "attributes": entries[:2]}, {"attributes": [{**entries[0], "site": "none"}]}, {"attributes": [{"name": "none", "kind": "continuous"}]}, {"label": None}):
+        with pytest.raises(jobs.InvalidDocument):
+            plan_training(spark, {**doc, **change}, providers)
