@@ -3,7 +3,8 @@
 Pieces matter for the plan only by their length, so the plan is made on the number of pieces of each length
 (at most `capacity` numbers). From the longest length down, the space that a piece leaves is looked up
 among the single lengths, the sums of two and the sums of three that are still available; a combination that
-fills the space exactly is used as often as its scarcest member allows. What has no exact complement is
+fills the space exactly is used as often as its scarcest member allows. Sums of two are indexed by their sum when it is first asked for; sums of three are a length and
+an entry of that index. What has no exact complement is
 packed best-fit, longest first, many equal pieces at a time. The plan is a list of patterns with how often each occurs; the
 pieces of a length take its places by their rank, which is a prefix sum of counts that each task took, so that
 no length is ever gathered in one place.
@@ -68,30 +69,45 @@ def plan(counts: dict[int, int], capacity: int = CAPACITY) -> list[tuple[tuple[i
         members, times = np.unique(combination, return_counts=True)
         return bool((left[members] >= times).all())
 
-    def exact(longest: int) -> tuple[int, ...] | None:
+    # sums of two, by sum: the smaller members, from the first one on that may still be available (numbers only ever fall)
+    sums: dict[int, np.ndarray] = {}
+    first: dict[int, int] = {}
+
+    def pair(total: int, *others: int) -> tuple[int, int] | None:
+        """Two lengths with that sum that are available beside the others."""
+        if total not in sums:
+            have = np.flatnonzero(left[: total // 2 + 1])
+            sums[total], first[total] = have[left[total - have] > 0].astype(np.int32), 0
+        own, at, spent = sums[total], first[total], True
+        while at < len(own):
+            a = int(own[at])
+            if fits(*others, a, total - a):
+                return a, total - a
+            spent = spent and not fits(a, total - a)  # not merely taken by the others
+            at += 1
+            if spent:
+                first[total] = at
+        return None
+
+    def exact(longest: int, third: list[int]) -> tuple[int, ...] | None:
         """A combination of up to three that fills the space beside a piece of that length."""
         gap = capacity - longest
         if gap == 0:
             return ()
         if fits(longest, gap):
             return (gap,)
-        have = np.flatnonzero(left[: gap + 1])
-        other = gap - have
-        for a, b in ((int(a), int(gap - a)) for a in have[(other >= have) & (left[other] > 0)]):
-            if fits(longest, a, b):
-                return a, b
-        for c in have.tolist():
-            rest = gap - c
-            if 3 * c > gap:
-                break
-            own = have[(have >= c) & (2 * have <= rest)]
-            for a in own[left[rest - own] > 0].tolist():
-                if fits(longest, c, a, rest - a):
-                    return c, a, rest - a
+        if (found := pair(gap, longest)) is not None:
+            return found
+        while third:  # the least member of three; one without a sum of two beside it now has none later
+            c = third[-1]
+            if left[c] and (found := pair(gap - c, longest, c)) is not None:
+                return c, *found
+            third.pop()
         return None
 
     for longest in range(capacity, 0, -1):
-        while left[longest] and (found := exact(longest)) is not None:
+        third = np.flatnonzero(left[: (capacity - longest) // 3 + 1])[::-1].tolist() if left[longest] else []
+        while left[longest] and (found := exact(longest, third)) is not None:
             use((longest, *found))
     # the rest: best fit, longest first; open patterns of equal space form a group
     opened: dict[int, list[list]] = {}
