@@ -8,7 +8,9 @@ result completes the first document of each block, its index and its start.
 
 Counts include the end id. What follows the last separator of a file is given as a document that isn't
 terminated; if nothing follows, there is no such row. Cases: empty blocks and files are allowed, documents may
-span any number of blocks, and an empty document is a separator alone.
+span any number of blocks, and an empty document is a separator alone. Null and empty texts are empty documents; repeated rows are written
+each; other columns of the documents and of the blocks, whatever their names, are not read. A null file_id is file -1, a null block_no
+is block -1 of its file, a null payload is empty; a file's block number must stand only once. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -71,7 +73,8 @@ def scan(blocks: DataFrame, end_id: int, width: int = 2) -> DataFrame:
                     ["file_id", "block_no", "k", "place", "length"],
                 )
 
-    found = stored(blocks.select("file_id", "block_no", "payload").mapInArrow(run, "file_id long, block_no long, k long, place long, length long"), "separator-scan")
+    numbered = blocks.select(*(F.coalesce(F.col(c).cast("long"), F.lit(-1)).alias(c) for c in ("file_id", "block_no")), "payload")
+    found = stored(numbered.mapInArrow(run, "file_id long, block_no long, k long, place long, length long"), "separator-scan")
     docs = found.where("k >= 0")
     seps = docs.groupBy("file_id", "block_no").agg(F.count("*").alias("seps"))
     before = W.partitionBy("file_id").orderBy("block_no").rowsBetween(W.unboundedPreceding, -1)

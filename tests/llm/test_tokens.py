@@ -138,6 +138,24 @@ def check_packing(rows, got, capacity):
     return len(bins), sum(r.length for r in got)
 
 
+def test_scan_of_odd_rows(spark):
+    rows = [(1, None), (1, None), (None, ""), (2, "a b"), (2, "a b"), (3, "c")]
+    docs = spark.createDataFrame(rows, "file_id long, text string").selectExpr("file_id", "text", "1 AS payload", "2 AS block_no", "3 AS k").coalesce(1)
+    flat = separator_scan.write_flat(docs, BYTE, 50256).selectExpr("*", "7 AS k", "8 AS place", "9 AS n_tokens")
+    got = [tuple(r) for r in separator_scan.scan(flat, 50256).orderBy("doc_index").collect()]
+    sizes = [len(x) + 1 for x in ids_of(BYTE, [t or "" for _, t in rows])]
+    assert got == [(0, i, sum(sizes[:i]), n, True) for i, n in enumerate(sizes)]
+    cut = spark.createDataFrame([(None, None, np.array([5, 50256], "<u2").tobytes()), (None, 0, np.array([6], "<u2").tobytes()), (None, 1, None)], "file_id long, block_no long, payload binary")
+    assert sorted(tuple(r) for r in separator_scan.scan(cut, 50256).collect()) == [(-1, 0, 0, 2, True), (-1, 1, 2, 1, False)]
+
+
+def test_plan_takes_sums_of_two_and_three():
+    assert packing.plan({1000: 2, 500: 2, 548: 2}) == [((1000, 548, 500), 2)]
+    assert packing.plan({1048: 3, 400: 3, 300: 6}) == [((1048, 400, 300, 300), 3)]
+    assert packing.plan({1024: 5}) in ([((1024, 1024), 2), ((1024,), 1)], [((1024,), 1), ((1024, 1024), 2)])
+    assert packing.plan({}) == []
+
+
 def test_packing_of_odd_rows(spark):
     got = packing.pack(odd(spark), WORD, capacity=64).collect()
     check_packing(ODD, got, 64)
