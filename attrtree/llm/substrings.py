@@ -221,8 +221,8 @@ def _contexts(keyed: DataFrame, length: int) -> DataFrame:
 
 
 def _cut(contexts: DataFrame, keyed: DataFrame, length: int) -> DataFrame:
-    """The contexts (key, content, starts, weight, and a place `at` where they stand) with their bytes."""
-    item = F.struct("key", "content", "weight", "starts", F.col("at.start").alias("start"))
+    """The contexts (key, content, starts, weight, heavy, and a place `at` where they stand) with their bytes."""
+    item = F.struct("key", "content", "weight", "starts", "heavy", F.col("at.start").alias("start"))
     items = contexts.groupBy(F.col("at.row").alias("row"), F.col("at.doc_id").alias("doc_id")).agg(F.collect_list(item).alias("items"))
     one, two = keyed.alias("one"), items.alias("two")
     wanted = one.join(two, (F.col("one.row") == F.col("two.row")) & F.col("one.doc_id").eqNullSafe(F.col("two.doc_id"))).select("text", "items")
@@ -233,12 +233,12 @@ def _cut(contexts: DataFrame, keyed: DataFrame, length: int) -> DataFrame:
             for text, own in zip(batch.column("text").to_pylist(), batch.column("items").to_pylist(), strict=True):
                 data = to_bytes(text)
                 for x in own:
-                    out.append((x["key"], x["content"], x["weight"], x["starts"], data[x["start"] : x["start"] + x["starts"] + length - 1]))
-            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], ["key", "content", "weight", "starts", "bytes"])
+                    out.append((x["key"], x["content"], x["weight"], x["starts"], x["heavy"], data[x["start"] : x["start"] + x["starts"] + length - 1]))
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.bool_(), pa.binary()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], ["key", "content", "weight", "starts", "heavy", "bytes"])
 
     # a repeated row stands there more than once; its contexts are needed once
-    return wanted.mapInArrow(run, "key long, content long, weight long, starts int, bytes binary")
+    return wanted.mapInArrow(run, "key long, content long, weight long, starts int, heavy boolean, bytes binary")
 
 
 def _searched(contexts: DataFrame, length: int) -> DataFrame:
@@ -315,12 +315,14 @@ def repeated_spans(docs: DataFrame, length: int = MIN_BYTES, id_col: str = "doc_
     alike = stored(alike, "distinct-contexts", compression="zstd")
     large = stored(alike.groupBy("key").agg(F.sum(F.col("starts") + length).alias("size")).where(F.col("size") > BATCH).select("key"), "heavy-keys")
     if large.isEmpty():
-        runs = _runs(_cut(alike, keyed, length), None, [], length)
+        runs = _runs(_cut(alike.withColumn("heavy", F.lit(False)), keyed, length), None, [], length)
     else:
         places = length - GRAM + 1
         widths = [4**k for k in range(16, -1, -1) if 4**k < places]
-        heavy = stored(_cut(alike.join(large, "key"), keyed, length).dropDuplicates(["key", "content"]).withColumn("gram", F.col("key")), "heavy-contexts", compression="zstd")
-        runs = _runs(_cut(alike.join(large, "key", "left_anti"), keyed, length), heavy, widths, length)
+        marked = alike.join(large.withColumn("heavy", F.lit(True)), "key", "left").withColumn("heavy", F.coalesce("heavy", F.lit(False)))
+        both = stored(_cut(marked, keyed, length), "cut-contexts", compression="zstd")  # the texts are dealt once for light and heavy keys
+        heavy = stored(both.where("heavy").dropDuplicates(["key", "content"]).withColumn("gram", F.col("key")), "heavy-contexts", compression="zstd")
+        runs = _runs(both.where("not heavy"), heavy, widths, length)
     spans = found.join(runs, ["key", "content"]).select("row", "doc_id", (F.col("start") + F.col("low")).alias("low"), (F.col("start") + F.col("high")).alias("high"))
     return spans.groupBy("row", "doc_id").agg(F.collect_set(F.struct("low", "high")).alias("spans"))
 

@@ -105,5 +105,18 @@ def test_large_group_of_near_copies(spark, monkeypatch):
     assert sorted(map(tuple, substrings.repeated_bytes(docs).collect()), key=str) == brute(rows, 200)
 
 
+def test_texts_are_dealt_once_for_light_and_heavy_keys(spark, monkeypatch):
+    cuts, cut = [], substrings._cut
+    monkeypatch.setattr(substrings, "BATCH", 1000)
+    monkeypatch.setattr(substrings, "_cut", lambda contexts, *rest: cuts.append(contexts) or cut(contexts, *rest))
+    rng = random.Random(6)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
+    common, few = " ".join(word() for _ in range(50)), " ".join(word() for _ in range(40))
+    rows = [(i, f"{word()} {common} {word()}") for i in range(40)] + [(50 + i, f"{word()} {few} {word()}") for i in range(2)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    assert sorted(map(tuple, substrings.repeated_bytes(docs).collect()), key=str) == brute(rows, 200)
+    assert len(cuts) == 1
+
+
 def test_cut_characters_go_whole():
     assert substrings.kept_text("aéb".encode(), [(2, 3)]) == "ab"
