@@ -64,3 +64,21 @@ def test_containment_on_the_larger_tables(spark):
 
     want = duckdb.sql(f"SELECT d.doc_id, b.item_id FROM '{sf}/documents.parquet' d JOIN '{sf}/benchmark.parquet' b ON contains(d.text, b.text)").fetchall()
     assert sorted(map(tuple, queries.QUERIES["contaminated_by_containment"](spark, sf).collect())) == sorted(want)
+
+
+@pytest.mark.parametrize("name", ["distribution_cost"])
+def test_measures_read_the_trace(spark, sf, name):
+    assert "/events.parquet" in " ".join(queries.QUERIES[name](spark, sf).inputFiles())
+
+
+def test_measures_of_the_published_runs(spark):
+    from attrtree import measures
+
+    runs = measures.published_runs(spark)
+    assert {r.n: r.cost_s for r in measures.distribution_cost(runs).collect()}[100000] == 1.98
+    assert {(r.n, r.workers): r.normalised for r in measures.normalised(runs).collect()}[100000, 2] == 0.7511
+    share = {(r.n, r.workers): r for r in measures.scale_up(runs).collect()}[100000, 2]
+    assert (share.speed_up, share.efficiency, share.serial_share) == (1.3314, 0.6657, 0.5022)
+    assert {r.config for r in measures.size_up(runs).collect()} == {"single", "workers"}
+    loads = spark.createDataFrame(measures.CLIENT_SECONDS, "clients int, seconds double")
+    assert sorted((r.from_clients, r.clients, r.factor) for r in measures.growth_factors(loads).collect())[0] == (1, 5, 1.0656)
