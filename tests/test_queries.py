@@ -66,7 +66,7 @@ def test_containment_on_the_larger_tables(spark):
     assert sorted(map(tuple, queries.QUERIES["contaminated_by_containment"](spark, sf).collect())) == sorted(want)
 
 
-@pytest.mark.parametrize("name", ["distribution_cost", "load_factors", "normalised_times", "scaleup_serial_share"])
+@pytest.mark.parametrize("name", ["distribution_cost", "load_factors", "normalised_times", "scaleup_serial_share", "sizeup_fit"])
 def test_measures_read_the_trace(spark, sf, name):
     assert "/events.parquet" in " ".join(queries.QUERIES[name](spark, sf).inputFiles())
 
