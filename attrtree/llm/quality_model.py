@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from .text import joined, span_hashes, to_bytes, words
 
-BUCKETS = 1 << 17
+BUCKETS = 1 << 17  # `Documents` tells buckets by 16 bits and a half
 DIMENSION = 8
 GRAMS = (3, 4, 5)
 MAX_DOCS = 8_000
@@ -84,6 +84,42 @@ class Model:
         return 1 / (1 + np.exp(-(self.bias + total / SCALE / np.maximum(count, 1))))
 
 
+class Documents:
+    """(buckets, shares) of the distinct features of each text, as many times as asked for, in three bytes a feature.
+
+    The buckets of a document ascend, so their lower 16 bits and the number of those below 65,536 tell them all; counts above 255 stand apart.
+    The driver holds these for all documents at once. The arrays have room for every feature there can be: only what is written takes memory,
+    and it goes back at the end.
+    """
+
+    def __init__(self, texts: list[bytes]):
+        room = sum(min(BUCKETS, 4 * len(t) + 2) for t in texts)
+        self.low, self.times = np.empty(room, dtype=np.uint16), np.empty(room, dtype=np.uint8)
+        self.edges, self.below, self.total = np.zeros(len(texts) + 1, dtype=np.int64), np.zeros(len(texts), dtype=np.int64), np.zeros(len(texts), dtype=np.int64)
+        self.often: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        for i, text in enumerate(texts):
+            flat = np.concatenate([b[low[0] : high[0]] for b, (low, high) in features([text])])
+            own, times = np.unique(flat, return_counts=True)
+            a, b = self.edges[i], self.edges[i] + len(own)
+            self.low[a:b], self.times[a:b] = own & 0xFFFF, np.minimum(times, 255)
+            self.edges[i + 1], self.below[i], self.total[i] = b, np.searchsorted(own, 1 << 16), len(flat)
+            often = np.flatnonzero(times > 255)
+            if len(often):
+                self.often[i] = often.astype(np.int32), times[often]
+
+    def __len__(self) -> int:
+        return len(self.total)
+
+    def __getitem__(self, i: int) -> tuple[np.ndarray, np.ndarray]:
+        a, b = self.edges[i], self.edges[i + 1]
+        own, times = self.low[a:b].astype(np.int32), self.times[a:b].astype(np.int64)
+        own[self.below[i] :] += 1 << 16
+        if i in self.often:
+            at, n = self.often[i]
+            times[at] = n
+        return own, (times / max(1, self.total[i])).astype(np.float32)
+
+
 def calibrated(x: np.ndarray, y: np.ndarray) -> np.ndarray:
     """Logistic regression by Newton steps, with a small ridge."""
     w = np.zeros(x.shape[1])
@@ -101,11 +137,7 @@ def train(texts: list[bytes], labels: list[int], seed: int = 7) -> Model:
     bias = float(np.log(share / (1 - share)))
     if not len(y) or y.min() == y.max():
         return Model(np.zeros(BUCKETS, dtype=np.int32), bias)
-    documents = []
-    for text in texts:
-        flat = np.concatenate([b[low[0] : high[0]] for b, (low, high) in features([text])])
-        own, times = np.unique(flat, return_counts=True)
-        documents.append((own.astype(np.int32), (times / max(1, len(flat))).astype(np.float32)))
+    documents = Documents(texts)
     rng = np.random.default_rng(seed)
     rows = rng.normal(0, 0.05, (BUCKETS, DIMENSION)).astype(np.float32)
     softmax = rng.normal(0, 0.5, (DIMENSION, 2)).astype(np.float32)
@@ -128,7 +160,7 @@ def train(texts: list[bytes], labels: list[int], seed: int = 7) -> Model:
             offset -= np.float32(0.01 * rate / RATE) * error
             rows[own] -= (np.float32(rate) * weight)[:, None] * back[None, :]
     folded, bias = rows @ (softmax[:, 1] - softmax[:, 0]), float(offset[1] - offset[0])
-    own = np.array([weight @ folded[own] + bias if len(own) else bias for own, weight in documents], dtype=np.float64)
+    own = np.array([weight @ folded[own] + bias if len(own) else bias for own, weight in map(documents.__getitem__, range(len(documents)))], dtype=np.float64)
     shift, slope = calibrated(np.stack([np.ones(len(own)), own], axis=1), y)
     folded, bias = folded * slope, bias * slope + shift
     return Model(np.clip(np.rint(folded.astype(np.float64) * SCALE), -(1 << 31) + 1, (1 << 31) - 1).astype(np.int32), bias)

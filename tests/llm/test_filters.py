@@ -131,6 +131,20 @@ def test_held_out_accuracy(spark, query, label, least):
     assert ranked([r.score for r in own], [labels[r.doc_id] for r in own]) > least
 
 
+def test_learned_documents_take_three_bytes_a_feature():
+    rng = random.Random(3)
+    texts = [b"", b"a", " é \n".encode(), b"so so so " * 400, *(bytes(rng.randrange(256) for _ in range(n)) for n in (40, 3000, 200_000))]
+    held = quality_model.Documents(texts)
+    n = 0
+    for i, text in enumerate(texts):
+        flat = np.concatenate([b[low[0] : high[0]] for b, (low, high) in quality_model.features([text])])
+        own, times = np.unique(flat, return_counts=True)
+        got, share = held[i]
+        assert np.array_equal(got, own) and np.array_equal(share, (times / max(1, len(flat))).astype(np.float32))
+        n += len(own)
+    assert held.often and held.edges[-1] == n and held.low.itemsize + held.times.itemsize == 3
+
+
 def test_toxic_words_of_a_minority():
     rng = random.Random(8)
     word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
